@@ -16,20 +16,37 @@ from array import array
 BLANKS = "".join(map(chr, [*range(0x9, 0xE), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]))
 BLANK_RUN = re.compile(f"[{BLANKS}] ")
 UNIT = re.compile(f"[{BLANKS}]*[^{BLANKS}]+|[{BLANKS}]+")
+#: ASCII marks but for the apostrophe, which may begin a match.
+MARKS = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
+
+
+class BlankRun(Exception):
+    """Two blanks meet in a text, so cutting it at single blanks won't do."""
 
 
 class _Units(dict):
     """unit -> packed ids; `lead` is put before the unit when it is encoded. When
     `most` units are held they become the elder generation, from which units that
-    return are taken over; what no longer returns goes with the next change."""
+    return are taken over; what no longer returns goes with the next change. With
+    `strict`, a unit that is empty or ends in a blank raises BlankRun."""
 
-    def __init__(self, encode, lead: str, most: int, longest: int = 80):
+    def __init__(self, encode, lead: str, most: int, strict: bool = False, longest: int = 80):
         self.encode, self.lead, self.most, self.longest, self.elder = encode, lead, most, longest, {}
+        self.strict = strict
 
     def __missing__(self, unit: str) -> bytes:
         packed = self.elder.get(unit)
         if packed is None:
-            packed = self.encode(self.lead + unit)
+            if self.strict and unit[-1:] in BLANKS:
+                raise BlankRun
+            stem = unit.rstrip(MARKS)
+            if len(stem) != len(unit) and len(stem) <= self.longest and is_word(stem):
+                known = self.get(stem)
+                packed = (self[stem] if known is None else known) + self.encode(unit[len(stem) :])
+                if known is None:  # a word seen once: what follows it needn't be kept
+                    return packed
+            else:
+                packed = self.encode(self.lead + unit)
         if len(unit) <= self.longest:
             if len(self) >= self.most:
                 self.elder = dict(self)
@@ -38,30 +55,39 @@ class _Units(dict):
         return packed
 
 
+def is_word(s: str) -> bool:
+    """Latin-1 letters only: one match of either pattern, the same under NFC, and
+    lower-cased letter by letter into letters."""
+    return s.isalpha() and (s.isascii() or max(s) <= "\xff")
+
+
 class UnitEncoder:
     """encode(text) -> packed ids. blanks_vanish: the pattern drops white space, so
     any blank ends a unit; otherwise runs of blanks are kept in one unit."""
 
-    def __init__(self, encode, blanks_vanish: bool, cached_units: int = 600_000):
-        self.blanks_vanish = blanks_vanish
-        self.after_blank = _Units(encode, " ", cached_units)
-        self.plain = _Units(encode, "", cached_units // 4)
+    def __init__(self, encode, blanks_vanish: bool, cached_units: int = 1_000_000):
+        self.after_blank = _Units(encode, " ", cached_units, strict=not blanks_vanish)
+        self.plain = _Units(encode, "", cached_units // 8)
+        self.whole, self.strict = encode, not blanks_vanish
 
     def encode(self, text: str) -> bytes:
-        if not self.blanks_vanish and BLANK_RUN.search(text):
-            return b"".join(map(self.plain.__getitem__, UNIT.findall(text)))
         head, *rest = text.split(" ")
-        return self.plain[head] + b"".join(map(self.after_blank.__getitem__, rest))
+        try:
+            if not rest:
+                return self.plain[head]
+            if self.strict and head and head[-1] in BLANKS:
+                raise BlankRun
+            last = rest.pop()
+            packed = self.plain[head] + b"".join(map(self.after_blank.__getitem__, rest))
+            return packed + (self.after_blank[last] if last and last[-1] not in BLANKS else self.whole(" " + last))
+        except BlankRun:
+            return b"".join(map(self.plain.__getitem__, UNIT.findall(text)))
 
 
 def pack(ids) -> bytes:
     return array("I", ids).tobytes()
 
 
-#: Latin-1 letters; ASCII marks but for the apostrophe, which may begin a match.
-_WORD = re.compile(r"([A-Za-z\xc0-\xd6\xd8-\xf6\xf8-\xff]+)([!-&(-/:-@\[-`{-~]*)\Z")
-
-
 def byte_letters() -> list[str]:
     """The printable letter by which byte-level vocabularies write each byte."""
     plain = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
@@ -70,9 +96,9 @@ def byte_letters() -> list[str]:
 
 
 class _Library:
-    """ids of a unit. A plain word with marks behind it goes straight to the
-    library's BPE model as the one or two matches that the pattern would make of
-    it; anything else goes through the library's whole chain."""
+    """ids of a unit. A plain word goes straight to the library's BPE model as the one
+    match that the pattern would make of it; anything else goes through the
+    library's whole chain."""
 
     def __init__(self, path: str, blanks_vanish: bool):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -84,24 +110,21 @@ class _Library:
         letters = byte_letters()
         self.as_letters = {c: "".join(letters[b] for b in chr(c).encode()) for c in range(256)}
         self.blank = "" if blanks_vanish else letters[0x20]
-        self.marks: dict[str, list[int]] = {"": []}
-
-    def ids(self, piece: str) -> list[int]:
-        return [x.id for x in self.model.tokenize(piece)]
+        self.marks: dict[str, bytes] = {}
 
     def __call__(self, unit: str) -> bytes:
-        spaced = unit[:1] == " "
-        m = _WORD.match(unit, 1 if spaced else 0)
-        if m is None:
-            return pack(self.whole.encode(unit, add_special_tokens=False).ids)
-        word, marks = m.groups()
-        word = (word.lower() if self.lower else word).translate(self.as_letters)
-        tail = self.marks.get(marks)
-        if tail is None:
-            tail = self.ids(marks)
-            if len(self.marks) < 10_000:
-                self.marks[marks] = tail
-        return pack(self.ids(self.blank + word if spaced else word) + tail)
+        word = unit[1:] if unit[:1] == " " else unit
+        if is_word(word):
+            piece = word.lower() if self.lower else word
+            if not word.isascii():
+                piece = piece.translate(self.as_letters)
+            return pack([x.id for x in self.model.tokenize(piece if word is unit else self.blank + piece)])
+        packed = self.marks.get(unit)
+        if packed is None:
+            packed = pack(self.whole.encode(unit, add_special_tokens=False).ids)
+            if len(unit) < 8 and len(self.marks) < 10_000:
+                self.marks[unit] = packed
+        return packed
 
 
 _KEPT: dict = {}

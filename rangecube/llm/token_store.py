@@ -77,7 +77,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str | None = None, end_i
         .option("orc.create.index", "true")
         .option("orc.row.index.stride", "10000")
         .option("orc.stripe.size", str(64 << 20))
-        .option("compression", "zstd")
+        .option("compression", "lz4")
         .orc(path)
     )
 

@@ -124,5 +124,5 @@ def test_local_search_empties_bins():
         assert all(sum(lengths[i] for i in b) <= 100 for b in after) and len(after) <= len(first)
     # 4 goes in for 3, which then fits beside 7
     assert sorted(empty_bins([[0, 1], [2], [3]], [5, 3, 7, 4], 10)) == [[0, 3], [1, 2]]
-    # 4 and 2 go in for 5, which fits beside 5
-    assert len(empty_bins([[0, 1], [2], [3, 4]], [4, 5, 5, 4, 2], 10)) == 2
+    # 4 and 1 go in for 3, which then fits beside 5
+    assert len(empty_bins([[0, 1], [2], [3, 4]], [5, 3, 5, 4, 1], 10)) == 2
