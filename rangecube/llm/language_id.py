@@ -125,6 +125,30 @@ def predict(docs: DataFrame, profiles: Profiles, keep: tuple[str, ...] = ("doc_i
     return taken.mapInArrow(run, f"{schema}, lang_pred string, score double")
 
 
+def keep_identified(docs: DataFrame, profiles: Profiles | None = None) -> DataFrame:
+    """The rows of `docs` that get a language: those whose text is null or has no
+    letter are rejected. A null `lang` becomes the prediction. Without `profiles` they
+    are learned from the rows that have a label; if none has, all with letters stay."""
+    ship(docs.sparkSession)
+    profiles = profiles or learn(docs)
+    names = docs.columns
+    at_text, at_lang = names.index("text"), names.index("lang")
+
+    def run(batches):
+        for b in batches:
+            for i in range(0, b.num_rows, 2000):
+                part = b.slice(i, 2000)
+                found, keep = [], []
+                for text, lang in zip(part.column(at_text).to_pylist(), part.column(at_lang).to_pylist()):
+                    got = profiles.predict(text)[0]
+                    keep.append(got != "und" or not profiles.languages and len(grams(text or "")) > 0)
+                    found.append(lang if lang is not None or got == "und" else got)
+                cols = [pa.array(found, pa.string()) if k == at_lang else c for k, c in enumerate(part.columns)]
+                yield pa.RecordBatch.from_arrays(cols, names).filter(pa.array(keep, pa.bool_()))
+
+    return docs.mapInArrow(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema))
+
+
 def fold(doc_id: str = "doc_id"):
     """crc32 of the id as text, modulo 4; fold 2 is held out."""
     return F.crc32(F.col(doc_id).cast("string").cast("binary")) % 4

@@ -56,23 +56,37 @@ def fingerprint(text: str, k: int = 3) -> int:
     return int.from_bytes(np.packbits(2 * ones > len(h), bitorder="little").tobytes(), "little")
 
 
+def word_fingerprint(text: str) -> int:
+    """The fingerprint of the set of words; nearer than that of shingles for texts in
+    which single words differ."""
+    words = sorted(set(words_of(text)))
+    if not words:
+        return 0
+    h = np.fromiter(map(_hash, words), np.uint64, len(words))
+    ones = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * ones > len(h), bitorder="little").tobytes(), "little")
+
+
 def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
 def _prints(k: int):
+    of = functools.partial(fingerprint, k=k) if k else word_fingerprint
+
     def run(batches):
         for b in batches:
             for i in range(0, b.num_rows, 2000):
                 part = b.slice(i, 2000)
-                out = [_signed(fingerprint(t, k)) for t in part.column(0).to_pylist()]
+                out = [_signed(of(t)) for t in part.column(0).to_pylist()]
                 yield pa.RecordBatch.from_arrays([*part.columns[1:], pa.array(out, pa.int64())], [*part.schema.names[1:], "fp"])
 
     return run
 
 
 def fingerprints(docs: DataFrame, k: int = 3, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """`keep` columns and fp, the fingerprint as a signed long, of every whole text."""
+    """`keep` columns and fp, the fingerprint as a signed long, of every whole text; of
+    the set of words where k is 0."""
     ship(docs.sparkSession)
     taken = docs.select(text_or_empty().alias("__text"), *keep)
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in taken.schema.fields[1:])
@@ -102,7 +116,10 @@ def _bucket_links(radius: int):
         def close():
             run_ = np.concatenate(held) if len(held) > 1 else held[0]
             if len(run_) > 1:
-                out.extend(spanning(run_, radius))
+                # each table begins at another fingerprint, so that one that is near
+                # to many gets links to several of them
+                order = np.argsort(run_.view(np.uint64) * np.uint64(2 * int(key[0]) + 0x9E3779B97F4A7C15))
+                out.extend(spanning(run_[order], radius))
 
         for b in batches:
             t, k, f = b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2).to_numpy()
@@ -179,3 +196,86 @@ def near_groups(docs: DataFrame, k: int = 3, radius: int = 2) -> DataFrame:
     return join_skewed(rows, named, "fp", "n", rows.count()).select(
         "doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
     )
+
+
+def _shingle_sets(k: int):
+    def run(batches):
+        for b in batches:
+            for i in range(0, b.num_rows, 500):
+                part = b.slice(i, 500)
+                sets = []
+                for t in part.column(1).to_pylist():
+                    sh = set(shingles_of(words_of(t), k))
+                    sets.append(np.unique(np.fromiter(map(xxhash.xxh64_intdigest, sh), np.uint64, len(sh))).astype("<u8").tobytes())
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sets, pa.binary())], ["node", "shingles"])
+
+    return run
+
+
+def _verified(similarity: float):
+    def run(batches):
+        for b in batches:
+            keep = []
+            for x, y in zip(b.column(2), b.column(3)):
+                p, q = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
+                both = len(np.intersect1d(p, q, assume_unique=True))
+                union = len(p) + len(q) - both
+                keep.append(union == 0 or both >= similarity * union)
+            yield b.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return run
+
+
+#: Texts of linked documents are taken by broadcast ids up to so many (16 MB).
+BROADCAST_ROWS = 2_000_000
+
+
+def near_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, radius: int = 5) -> DataFrame:
+    """(doc_id, component_id) of near copies: the share of common `words`-word shingles
+    is at least `similarity`.
+
+    Candidates are pairs within `radius` of the fingerprints of their word sets, which
+    finds nearly all pairs of that similarity; each is compared by its shingles before
+    it links. Equal texts are one node and equal fingerprints are compared too. Nulls
+    count as empty texts, which are copies of each other; null ids never are the
+    smallest unless a group has no other; repeated rows share their group.
+    """
+    ship(docs.sparkSession)
+    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text_or_empty().alias("text"))
+    rows = fingerprints(texts.withColumn("sha", F.unhex(F.sha2("text", 256))), 0, ("doc_id", "sha"))
+    rows = materialize(rows.withColumn("row", F.monotonically_increasing_id()), "word-fingerprints")
+    nodes = materialize(rows.groupBy("sha").agg(F.min("row").alias("node"), F.min("doc_id").alias("low"), F.first("fp").alias("fp"), F.count("*").alias("n")), "texts")
+    prints = materialize(nodes.groupBy("fp").agg(F.min("node").alias("rep"), F.count("*").alias("n")), "distinct-fingerprints")
+    links = near_links(prints.select("fp"), radius).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    left, right = prints.select(F.col("fp").alias("a"), F.col("rep").alias("x")), prints.select(F.col("fp").alias("b"), F.col("rep").alias("y"))
+    pairs = links.join(left, "a").join(right, "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
+    shared = join_skewed(nodes.select("node", "fp"), prints.where("n > 1"), "fp", "n", nodes.count()).where("node <> rep")
+    pairs = materialize(pairs.unionByName(shared.select(F.col("node").alias("a"), F.col("rep").alias("b"))), "candidates")
+    linked = materialize(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "linked")
+    shas = linked.join(nodes.select("node", "sha"), "node")
+    if linked.count() <= BROADCAST_ROWS:
+        shas = F.broadcast(shas)
+    found = texts.withColumn("sha", F.unhex(F.sha2("text", 256))).join(shas, "sha").select("node", "text")
+    # copies of a text give the same set; one is kept before anything moves
+    sets = materialize(found.mapInArrow(_shingle_sets(words), "node bigint, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles")), "shingle-sets")
+    near = (
+        pairs.join(sets.withColumnRenamed("node", "a").withColumnRenamed("shingles", "p"), "a")
+        .join(sets.withColumnRenamed("node", "b").withColumnRenamed("shingles", "q"), "b")
+        .select("a", "b", "p", "q")
+        .mapInArrow(_verified(similarity), "a bigint, b bigint")
+    )
+    part = components(near)
+    named = nodes.join(part, "node", "left").select("sha", "low", "n", F.coalesce("component", "node").alias("part"))
+    least = named.groupBy("part").agg(F.min("low").alias("component_id"))
+    named = materialize(named.join(least, "part").select("sha", "n", "component_id"), "named-texts")
+    return join_skewed(rows.select("doc_id", "sha"), named, "sha", "n", rows.count()).select("doc_id", "component_id")
+
+
+def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
+    """The rows of `docs` whose id is the smallest of its group. Rows of a null id stay
+    only in groups without other ids; rows that repeat an id stay together."""
+    groups = near_documents(docs, **options)
+    gone = materialize(groups.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__gone")).distinct(), "near-copies")
+    if gone.count() <= BROADCAST_ROWS:
+        gone = F.broadcast(gone)
+    return docs.join(gone, F.col("doc_id").cast("bigint").eqNullSafe(F.col("__gone")), "left_anti")

@@ -247,3 +247,27 @@ def test_repeated_passages_go(spark):
     clean = {r[0]: r[1] for r in rows if r[0] is not None and r[0] % 3 and r[0] < 60}
     assert all(r.text == clean[r.doc_id] for r in out if r.doc_id in clean)
     assert remove_repeated(df.limit(0)).count() == 0
+
+
+def test_near_documents(spark):
+    rnd = random.Random(31)
+    base = [" ".join("".join(rnd.choice("abcdeiou") for _ in range(5)) for _ in range(rnd.randint(150, 300))) for _ in range(40)]
+    rows = [(i, t, "aa", 0) for i, t in enumerate(base)]
+    for i in range(30):
+        w = base[i % 15].split(" ")
+        w[rnd.randrange(len(w))] = "changed"
+        rows.append((100 + i, " ".join(w), "aa", 0))
+    rows += [(200, base[3], "aa", 0), (201, base[3].upper(), None, 0), (202, "", None, 0), (203, None, None, 0), (204, "a b", None, 0), (205, " ".join(sorted(base[3].split(" "))), "x", 0), (200, base[3], "aa", 1), (None, base[4], "aa", 1)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, node long").repartition(4)
+    got = sorted(((r.doc_id, r.component_id) for r in simhash.near_documents(df).collect()), key=repr)
+    sets = [set(simhash.shingles_of(simhash.words_of(t or ""), 5)) for _, t, *_ in rows]
+    near = lambda i, j: (not sets[i] and not sets[j]) or len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])
+    part = brute_components(list(range(len(rows))), near)
+    want = [(rows[i][0], least([rows[j][0] for j in range(len(rows)) if part[j] == part[i]])) for i in range(len(rows))]
+    # no group holds what isn't linked, and nearly all that is linked is found
+    right = dict(zip([r[0] for r in rows], part))
+    assert all(right[d] == right[c] for d, c in got)
+    assert len(set(got) - set(want)) <= 3
+    kept = sorted(r.doc_id for r in simhash.drop_near_copies(df).collect())
+    assert {d for d, c in want if d == c} <= set(kept) and len(kept) <= len({d for d, c in want if d == c}) + 4
+    assert simhash.drop_near_copies(df.limit(0)).count() == 0
