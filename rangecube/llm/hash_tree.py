@@ -56,40 +56,36 @@ def grown(tree: Node, weight: float = 1.0) -> Node:
     return Node(tree.name, children=(*tree.children, Node(step + at, children=(Node(2 * step + at, children=(leaf,)),))))
 
 
-def _draw(key: Column, child: Node) -> Column:
-    """-ln(u) / weight with u in (0, 1) from 53 bits of the hash; the name breaks ties."""
-    u = (F.shiftrightunsigned(F.xxhash64(key, F.lit(child.name)), 11).cast("double") + F.lit(0.5)) / F.lit(float(2**53))
-    return F.struct((-F.ln(u) / F.lit(child.total())).alias("draw"), F.lit(child.name).alias("name"))
+def _levels(tree: Node) -> list[list[tuple[int, Node]]]:
+    """For each level the (parent's name, child) pairs that can be reached."""
+    out, level = [], [tree]
+    while level := [(n.name, c) for n in level for c in n.children if c.total() > 0]:
+        out.append(level)
+        level = [c for _, c in level]
+    return out
 
 
-def _winner(key: Column, node: Node) -> Column:
-    live = [c for c in node.children if c.total() > 0]
-    return F.least(*[_draw(key, c) for c in live])["name"] if len(live) > 1 else F.lit(live[0].name)
+def _winner(key: Column, reached: Column, level: list[tuple[int, Node]]) -> Column:
+    """The child of the reached node with the least -ln(u) / weight, u in (0, 1) from
+    53 bits of the hash; the smaller name breaks ties."""
+    children = F.array(*[F.struct(F.lit(p).alias("parent"), F.lit(c.name).alias("name"), F.lit(float(c.total())).alias("weight")) for p, c in level])
+
+    def draw(c: Column) -> Column:
+        u = (F.shiftrightunsigned(F.xxhash64(key, c["name"]), 11).cast("double") + F.lit(0.5)) / F.lit(float(2**53))
+        return F.struct((-F.ln(u) / c["weight"]).alias("draw"), c["name"].alias("name"))
+
+    return F.array_min(F.transform(F.filter(children, lambda c: c["parent"] == reached), draw))["name"]
 
 
 def assign(docs: DataFrame, tree: Node, key: str, out: str) -> DataFrame:
-    """Add the shard that a document reaches. One projection a level, narrow; a draw
-    is made only for the children of the node that was reached."""
-    df, reached, level = docs, None, [tree]
-    at = f"__{out}_node"
-    while any(n.children for n in level):
-        pick = None
-        for n in level:
-            if n.children:
-                c = _winner(F.col(key), n)
-                if reached is None:
-                    pick = c
-                else:
-                    pick = F.when(reached == F.lit(n.name), c) if pick is None else pick.when(reached == F.lit(n.name), c)
-        if reached is not None and any(not n.children for n in level):
-            pick = pick.otherwise(reached)
-        df = df.withColumn(at, pick)
-        reached = F.col(at)
-        level = [c for n in level for c in (n.children or (n,))]
-    shard = None
-    for n in level:
-        shard = F.when(reached == n.name, F.lit(n.shard)) if shard is None else shard.when(reached == n.name, F.lit(n.shard))
-    return df.withColumn(out, shard.cast("int")).drop(at)
+    """Add the shard that a document reaches: a narrow projection that draws only for
+    the children of the nodes on its way. All shards are on the last level."""
+    levels = _levels(tree)
+    reached = F.lit(tree.name)
+    for level in levels:
+        reached = _winner(F.col(key), reached, level)
+    shard_of = F.create_map(*[x for _, c in levels[-1] for x in (F.lit(c.name), F.lit(c.shard))])
+    return docs.withColumn(out, shard_of[reached].cast("int"))
 
 
 def with_slots(rows: DataFrame, shard: str = "shard", order: tuple[str, ...] = ("doc_id",), per_bucket: int = 100_000) -> DataFrame:
