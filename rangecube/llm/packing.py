@@ -164,32 +164,36 @@ def empty_bins(bins: list[list[int]], lengths, capacity: int) -> list[list[int]]
 
 
 def _pack(capacity: int):
-    def run(pdf):
-        pdf = pdf.sort_values(["doc_id", "piece", "start"], kind="stable").reset_index(drop=True)
-        lengths = pdf["length"].tolist()
+    def run(table: pa.Table) -> pa.Table:
+        order = table.select(["doc_id", "piece", "start"]).to_pandas().sort_values(["doc_id", "piece", "start"], kind="stable").index
+        table = table.take(pa.array(order.to_numpy()))
+        lengths = table.column("length").to_pylist()
         bins = empty_bins(best_fit(lengths, capacity), lengths, capacity)
-        group = int(pdf["group"].iloc[0])
-        seq, off = np.empty(len(pdf), np.int64), np.empty(len(pdf), np.int64)
+        group = table.column("group")[0].as_py()
+        seq, off = np.empty(len(table), np.int64), np.empty(len(table), np.int64)
         for b, items in enumerate(bins):
             at = 0
             for i in items:
                 seq[i], off[i] = (group << 32) + b, at
                 at += lengths[i]
-        pdf["sequence_id"], pdf["offset"] = seq, off
-        return pdf.drop(columns="group")
+        return table.drop_columns(["group"]).append_column("sequence_id", pa.array(seq)).append_column("offset", pa.array(off))
 
     return run
 
 
-def pack_pieces(pieces: DataFrame, capacity: int = 4096, per_group: int = 16_384) -> DataFrame:
-    """Add sequence_id and offset to stored pieces. Their columns are kept. A group
-    takes about `per_group` pieces whatever their ids, as each piece is dealt by its
+def pack_pieces(pieces: DataFrame, capacity: int = 4096, per_group: int = 8192) -> DataFrame:
+    """Add sequence_id and offset to stored pieces. Their columns are kept. Pieces that
+    fill a sequence are one of their own, of a negative number, and don't move. A group
+    takes about `per_group` of the others whatever their ids, as each is dealt by its
     place in the stored table; each group leaves about one underfull sequence."""
     ship(pieces.sparkSession)
-    groups = groups_for(pieces.count(), per_group)
-    dealt = pieces.withColumn("group", F.pmod(F.xxhash64("doc_id", "piece", F.monotonically_increasing_id()), F.lit(groups)))
+    placed = pieces.withColumn("group", F.monotonically_increasing_id())
+    full = placed.where(F.col("length") >= capacity).withColumn("sequence_id", -1 - F.col("group")).withColumn("offset", F.lit(0).cast("bigint")).drop("group")
+    part = placed.where(F.col("length") < capacity)
+    groups = groups_for(pieces.where(F.col("length") < capacity).count(), per_group)
+    dealt = part.withColumn("group", F.pmod(F.xxhash64("doc_id", "piece", "group"), F.lit(groups)))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pieces.schema) + ", sequence_id bigint, offset bigint"
-    return dealt.groupBy("group").applyInPandas(_pack(capacity), schema)
+    return full.unionByName(dealt.groupBy("group").applyInArrow(_pack(capacity), schema))
 
 
 def pack_documents(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, capacity: int = 4096, whole_ids: bool = True) -> DataFrame:
