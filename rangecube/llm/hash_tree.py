@@ -17,7 +17,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import materialize, text_or_empty
 
 
 @dataclass(frozen=True)
@@ -74,7 +74,8 @@ def _winner(key: Column, reached: Column, level: list[tuple[int, Node]]) -> Colu
         u = (F.shiftrightunsigned(F.xxhash64(key, c["name"]), 11).cast("double") + F.lit(0.5)) / F.lit(float(2**53))
         return F.struct((-F.ln(u) / c["weight"]).alias("draw"), c["name"].alias("name"))
 
-    return F.array_min(F.transform(F.filter(children, lambda c: c["parent"] == reached), draw))["name"]
+    # as an element, the reached node is evaluated once and not for each child
+    return F.transform(F.array(reached), lambda r: F.array_min(F.transform(F.filter(children, lambda c: c["parent"] == r), draw))["name"])[0]
 
 
 def assign(docs: DataFrame, tree: Node, key: str, out: str) -> DataFrame:
@@ -129,4 +130,5 @@ def shard_documents(docs: DataFrame, tree: Node | None = None, more: Node | None
         F.lit("key").alias("law"),
     )
     rows = assign(assign(rows, tree, "doc_id", "shard"), more or grown(tree), "doc_id", "grown_shard")
+    rows = materialize(rows, "shards")  # small: texts are read and hashed once
     return with_slots(rows, order=("doc_id", "size", "text_crc32")).select("doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard")
