@@ -65,12 +65,18 @@ class UnitEncoder:
     """encode(text) -> packed ids. blanks_vanish: the pattern drops white space, so
     any blank ends a unit; otherwise runs of blanks are kept in one unit."""
 
-    def __init__(self, encode, blanks_vanish: bool, cached_units: int = 1_000_000):
+    def __init__(self, encode, blanks_vanish: bool, cached_units: int = 600_000):
         self.after_blank = _Units(encode, " ", cached_units, strict=not blanks_vanish)
         self.plain = _Units(encode, "", cached_units // 8)
         self.whole, self.strict = encode, not blanks_vanish
 
     def encode(self, text: str) -> bytes:
+        if not self.strict:  # lower case in advance, where it goes letter by letter
+            try:
+                text.encode("latin-1")
+                text = text.lower()
+            except UnicodeEncodeError:
+                pass
         head, *rest = text.split(" ")
         try:
             if not rest:
@@ -130,8 +136,16 @@ class _Library:
 _KEPT: dict = {}
 
 
-def library_encoder(path: str, blanks_vanish: bool) -> UnitEncoder:
-    """One encoder per worker process and vocabulary file."""
-    if path not in _KEPT:
-        _KEPT[path] = UnitEncoder(_Library(path, blanks_vanish), blanks_vanish)
-    return _KEPT[path]
+def library_encoder(path: str, blanks_vanish: bool, cached_units: int = 600_000) -> UnitEncoder:
+    """One encoder per worker process: another vocabulary or size lets the last one go,
+    so what a worker holds between tasks is bounded."""
+    key = path, blanks_vanish, cached_units
+    if key not in _KEPT:
+        _KEPT.clear()
+        _KEPT[key] = UnitEncoder(_Library(path, blanks_vanish), blanks_vanish, cached_units)
+    return _KEPT[key]
+
+
+def forget() -> None:
+    """Free the dictionaries that earlier tasks left in this worker."""
+    _KEPT.clear()

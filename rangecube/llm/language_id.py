@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import ship
+from .encoding import forget
 
 #: n-grams in a profile, and the labelled documents a language's profile is learned
 #: from: about so many, chosen by the hash of their ids.
@@ -135,6 +136,7 @@ def keep_identified(docs: DataFrame, profiles: Profiles | None = None) -> DataFr
     at_text, at_lang = names.index("text"), names.index("lang")
 
     def run(batches):
+        forget()
         for b in batches:
             for i in range(0, b.num_rows, 2000):
                 part = b.slice(i, 2000)

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import groups_for, materialize, ship, text_or_empty
-from .encoding import library_encoder
+from .encoding import forget, library_encoder
 
 PIECES = "doc_id bigint, piece int, start bigint, length bigint"
 
@@ -31,9 +31,10 @@ PIECES = "doc_id bigint, piece int, start bigint, length bigint"
 def _pieces(path: str, end_id: int, capacity: int, whole_ids: bool):
     end = np.array([end_id], "<u4").tobytes()
     step = 4 * capacity
+    cached = 200_000 if whole_ids else 1_200_000  # ids need the room themselves
 
     def run(batches):
-        encode = library_encoder(path, blanks_vanish=True).encode
+        encode = library_encoder(path, True, cached).encode
         for batch in batches:
             for i in range(0, batch.num_rows, 512):
                 part = batch.slice(i, 512)
@@ -165,6 +166,7 @@ def empty_bins(bins: list[list[int]], lengths, capacity: int) -> list[list[int]]
 
 def _pack(capacity: int):
     def run(table: pa.Table) -> pa.Table:
+        forget()
         order = table.select(["doc_id", "piece", "start"]).to_pandas().sort_values(["doc_id", "piece", "start"], kind="stable").index
         table = table.take(pa.array(order.to_numpy()))
         lengths = table.column("length").to_pylist()
@@ -181,7 +183,7 @@ def _pack(capacity: int):
     return run
 
 
-def pack_pieces(pieces: DataFrame, capacity: int = 4096, per_group: int = 8192) -> DataFrame:
+def pack_pieces(pieces: DataFrame, capacity: int = 4096, per_group: int = 16_384) -> DataFrame:
     """Add sequence_id and offset to stored pieces. Their columns are kept. Pieces that
     fill a sequence are one of their own, of a negative number, and don't move. A group
     takes about `per_group` of the others whatever their ids, as each is dealt by its
@@ -200,4 +202,5 @@ def pack_documents(docs: DataFrame, tokenizer: str | None = None, end_id: int =
     """Encode, cut and pack whole documents; the pieces are stored once before they
     are packed, so that a lost executor costs no second encoding."""
     pieces = materialize(encode_pieces(docs, tokenizer, end_id, capacity, whole_ids), "pieces")
-    return pack_pieces(pieces, capacity)
+    # groups that carry ids are smaller, to bound what a task holds
+    return pack_pieces(pieces, capacity, 4096 if whole_ids else 16_384)

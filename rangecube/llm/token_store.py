@@ -35,7 +35,7 @@ def _encoder(path: str, end_id: int):
     def run(batches):
         from pyspark import TaskContext
 
-        encode = library_encoder(path, blanks_vanish=False).encode
+        encode = library_encoder(path, False, 1_000_000).encode
         block, at = TaskContext.get().partitionId(), 0
         for batch in batches:
             for i in range(0, batch.num_rows, BATCH_DOCS):
