@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+from array import array
 
 import pyarrow as pa
 from rangecube import _tokenizer_assets
@@ -18,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import ship, text_or_empty
-from .encoding import BLANK_RUN, UNIT
+from .encoding import BLANK_RUN, MARKS, UNIT, is_word, pack
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -48,15 +49,10 @@ class PrefixBPE:
         self.ranks = ranks
         self.bytes_of = {i: t for t, i in ranks.items()}
         self.longest = max(map(len, ranks), default=1)
-        self.own: dict[bytes, bool] = {}  # is a token what BPE makes of its bytes?
+        # the tokens that BPE makes of their own bytes; no other can end a prefix
+        self.good = {t: i for t, i in ranks.items() if len(t) == 1 or merge_lowest(t, ranks) == [i]}
         self.pairs: dict[tuple[int, int], bool] = {}
 
-    def reachable(self, token: bytes) -> bool:
-        got = self.own.get(token)
-        if got is None:
-            got = self.own[token] = merge_lowest(token, self.ranks) == [self.ranks[token]]
-        return got
-
     def fits(self, left: int, right: int) -> bool:
         """BPE leaves the two tokens, side by side, as they are."""
         got = self.pairs.get((left, right))
@@ -69,17 +65,19 @@ class PrefixBPE:
 
     def extend(self, data: bytes, last: list[int], start: int = 0) -> list[int]:
         """Fill last[i], the last token of data[: i + 1], for i from `start` on."""
-        ranks, longest = self.ranks, self.longest
+        good, longest, pairs = self.good.get, self.longest, self.pairs
         del last[start:]
         for end in range(start + 1, len(data) + 1):
-            for size in range(min(end, longest), 0, -1):
-                piece = data[end - size : end]
-                t = ranks.get(piece)
-                if t is None or not self.reachable(piece):
+            for at in range(max(0, end - longest), end):
+                t = good(data[at:end])
+                if t is None:
                     continue
-                if size == end or self.fits(last[end - size - 1], t):
-                    last.append(t)
-                    break
+                if at:
+                    fit = pairs.get((last[at - 1], t))
+                    if not (self.fits(last[at - 1], t) if fit is None else fit):
+                        continue
+                last.append(t)
+                break
             else:
                 raise ValueError("a byte of the text is not in the vocabulary")
         return last
@@ -196,27 +194,32 @@ class TextCodec:
     def __init__(self, path: str, pattern: str = _tokenizer_assets.PATTERN):
         self.bpe = PrefixBPE(load_ranks(path))
         self.split = regex.compile(pattern)
-        self.piece = _Cache(lambda p: self.bpe.encode(p.encode()), 200_000, 64)
-        self.plain = _Cache(lambda u: self._ids(u), 100_000, 80)
-        self.after_blank = _Cache(lambda u: self._ids(" " + u), 500_000, 80)
+        # ids are kept packed: a third of the room that tuples take
+        self.piece = _Cache(lambda p: pack(self.bpe.encode(p.encode())), 100_000, 64)
+        self.plain = _Cache(self._ids, 100_000, 80)
+        self.after_blank = _Cache(self._after_blank, 1_000_000, 80)
         size = max(self.bpe.bytes_of, default=-1) + 1
         self.bytes_of = [self.bpe.bytes_of.get(i, b"") for i in range(size)]
         self.names = [str(i) for i in range(size)]
 
-    def _ids(self, unit: str) -> tuple:
-        return tuple(i for p in self.split.findall(unit) for i in self.piece[p])
+    def _ids(self, unit: str) -> bytes:
+        return b"".join([self.piece[p] for p in self.split.findall(unit)])
+
+    def _after_blank(self, unit: str) -> bytes:
+        stem = unit.rstrip(MARKS)
+        if is_word(stem):  # a word and marks are two matches
+            if len(stem) != len(unit):
+                return self.after_blank[stem] + self.plain[unit[len(stem) :]]
+            return pack(self.bpe.encode(b" " + unit.encode()))
+        return self._ids(" " + unit)
 
     def encode(self, text: str) -> list[int]:
-        out: list[int] = []
         if BLANK_RUN.search(text):
-            for ids in map(self.plain.__getitem__, UNIT.findall(text)):
-                out += ids
-            return out
-        head, *rest = text.split(" ")
-        out += self.plain[head]
-        for ids in map(self.after_blank.__getitem__, rest):
-            out += ids
-        return out
+            packed = b"".join(map(self.plain.__getitem__, UNIT.findall(text)))
+        else:
+            head, *rest = text.split(" ")
+            packed = self.plain[head] + b"".join(map(self.after_blank.__getitem__, rest))
+        return array("I", packed).tolist()
 
     def decode(self, ids) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
