@@ -6,6 +6,9 @@ from __future__ import annotations
 import itertools
 import math
 from fractions import Fraction
+from functools import lru_cache
+
+import numpy as np
 
 from ..spec import CubeSpec
 
@@ -47,22 +50,64 @@ def band_update_count(spec: CubeSpec, u) -> int:
     return n
 
 
+@lru_cache(maxsize=None)
+def _band_axis(d: int, s: tuple[int, ...], r: tuple[int, ...]) -> tuple:
+    """What an axis adds to the band costs for each step k: values with digit k zero,
+    reach below and at the anchors, and the places where the worst change may lie with
+    the cells it precedes there."""
+    m = len(r)
+    zero = [sum(1 for v in range(d) if v // s[k - 1] % r[m - k] == 0) for k in range(1, m)]
+    below = [sum(v - v % s[k] + 1 for v in range(0, d, s[k - 1])) for k in range(1, m)]
+    own = [sum(v + 1 for v in range(0, d, s[k])) for k in range(1, m)]
+    places = sorted({0, *(t * s[k] + 1 for k in range(1, m) for t in range(2) if t * s[k] + 1 < d)})
+    left = [max(0, d - _ceil(x, s[k]) * s[k]) for k in range(1, m) for x in places]
+    at = [left[i * len(places) : (i + 1) * len(places)] for i in range(m - 1)]
+    counts = [([_ceil(y, s[k - 1]) for y in at[k - 1]], [_ceil(y, s[k]) for y in at[k - 1]]) for k in range(1, m)]
+    return zero, below, own, [d - x for x in places], counts
+
+
+def _band_worst(spec: CubeSpec, axes: list[tuple]) -> int:
+    """The most cells that a change at one of the candidate places touches. Axes that
+    are alike are taken up to their order."""
+    groups: dict[int, list[int]] = {}
+    for i, a in enumerate(axes):
+        groups.setdefault(id(a), []).append(i)
+    picks = [list(itertools.combinations_with_replacement(range(len(axes[g[0]][3])), len(g))) for g in groups.values()]
+    order = [i for g in groups.values() for i in g]
+    at = np.array([sum(c, ()) for c in itertools.product(*picks)])
+    kind = np.int64 if spec.cells < 1 << 62 else object
+
+    def product(values) -> np.ndarray:
+        out = np.ones(len(at), kind)
+        for col, i in enumerate(order):
+            out = out * np.array(values(axes[i]), kind)[at[:, col]]
+        return out
+
+    n = product(lambda a: a[3])
+    for k in range(spec.height - 1):
+        n = n - product(lambda a, k=k: a[4][k][0]) + product(lambda a, k=k: a[4][k][1])
+    return int(n.max())
+
+
 def band_costs(spec: CubeSpec) -> dict:
     m = spec.height
-    zero = []  # cells whose chain is shorter by the step k
-    for k in range(1, m):
-        zero.append(math.prod(sum(1 for v in range(d) if v // s[k - 1] % r[m - k] == 0) for d, s, r in zip(spec.sizes, spec.strides, spec.radices)))
-    e_query = math.prod(Fraction(2, d + 1) for d in spec.sizes) * (spec.cells * m - sum(zero))
+    axes = [_band_axis(d, s, r) for d, s, r in zip(spec.sizes, spec.strides, spec.radices)]
+    # cells whose chain is shorter by the step k
+    zero = sum(math.prod(a[0][k] for a in axes) for k in range(m - 1))
+    e_query = math.prod(Fraction(2, d + 1) for d in spec.sizes) * (spec.cells * m - zero)
     total = math.prod(d * (d + 1) // 2 for d in spec.sizes)
-    for k in range(1, m):
-        below = math.prod(sum(v - v % s[k] + 1 for v in range(0, d, s[k - 1])) for d, s in zip(spec.sizes, spec.strides))
-        own = math.prod(sum(v + 1 for v in range(0, d, s[k])) for d, s in zip(spec.sizes, spec.strides))
-        total -= below - own
-    places = [sorted({0, *(t * s[k] + 1 for k in range(1, m) for t in range(2) if t * s[k] + 1 < d)}) for d, s in zip(spec.sizes, spec.strides)]
-    worst = max(band_update_count(spec, u) for u in itertools.product(*places)) if m > 1 else spec.cells
+    total -= sum(math.prod(a[1][k] for a in axes) - math.prod(a[2][k] for a in axes) for k in range(m - 1))
+    worst = _band_worst(spec, axes) if m > 1 else spec.cells
     return {"space": spec.cells, "e_query": e_query, "w_query": m * math.prod(min(2, d) for d in spec.sizes), "e_update": Fraction(total, spec.cells), "w_update": worst}
 
 
+@lru_cache(maxsize=None)
+def _rect_axis(d: int, b: int) -> tuple[int, int]:
+    """Ends that all intervals of an axis give with blocks of b, and the most of one."""
+    hits = sum((lo % b != 0) * (d - lo) + sum(hi // b - lo // b + 1 for hi in range(lo, d)) for lo in range(d))
+    return hits, max((d - 1) // b - lo // b + 1 + (lo % b != 0) for lo in range(min(b + 1, d)))
+
+
 def rect_costs(spec: CubeSpec) -> dict:
     """Height 2 in closed form; taller ones only for updates."""
     e_query = w_query = None
@@ -71,9 +116,9 @@ def rect_costs(spec: CubeSpec) -> dict:
         for d, s in zip(spec.sizes, spec.strides):
             b = s[1] if spec.height == 2 else 1
             boxes = d * (d + 1) // 2
-            hits = sum((lo % b != 0) * (d - lo) + sum(hi // b - lo // b + 1 for hi in range(lo, d)) for lo in range(d))
+            hits, most = _rect_axis(d, b)
             e_query *= Fraction(hits, boxes)
-            w_query *= max(hi // b - lo // b + 1 + (lo % b != 0) for lo in range(min(b + 1, d)) for hi in (d - 1,))
+            w_query *= most
     total = _ceil(spec.cells, 1) and math.prod(_ceil(d, s[spec.height - 1]) for d, s in zip(spec.sizes, spec.strides))
     worst = 0
     for k in range(1, spec.height):
