@@ -96,6 +96,45 @@ def affected_band_descent(updates: DataFrame, spec: CubeSpec) -> DataFrame:
     return reduce(DataFrame.unionByName, done)
 
 
+def affected_blocked(updates: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> tuple[DataFrame, DataFrame]:
+    """Local cells in the rest of the changed cell's box, and overlay entries (face,
+    y1..yn) of other boxes whose region holds the changed cell."""
+    u, n = [F.col(c) for c in us(spec)], spec.n
+    end = [F.least(x - x % b + b - 1, F.lit(d - 1)) for x, b, d in zip(u, boxes, spec.sizes)]
+    local = _spread(updates, spec, lambda i: (u[i], end[i], 1))
+    start = [F.col(x) - F.col(x) % b for x, b in zip(spec.axes, boxes)]
+    up = lambda i: F.ceil(u[i] / F.lit(boxes[i])) * boxes[i]
+    same = reduce(lambda a, b: a & b, [F.col(x) == c for x, c in zip(spec.axes, u)])
+    parts = [_spread(updates, spec, lambda i: (up(i), F.lit(spec.sizes[i] - 1), boxes[i])).where(~same).withColumn("face", F.lit(0))]
+    for j in range(n):
+
+        def ranges(i, j=j):
+            if i < j:
+                return u[i], end[i], 1
+            if i == j:
+                return (F.floor(u[i] / F.lit(boxes[i])) + 1) * boxes[i], F.lit(spec.sizes[i] - 1), boxes[i]
+            return u[i], F.lit(spec.sizes[i] - 1), 1
+
+        at_anchor = reduce(lambda a, b: a & b, [(u[i] == start[i]) if i < j else (u[i] <= start[i]) for i in range(n) if i != j], F.lit(True))
+        parts.append(_spread(updates, spec, ranges).where(~at_anchor).withColumn("face", F.lit(j + 1)))
+    overlay = reduce(DataFrame.unionByName, parts)
+    for i, x in enumerate(spec.axes):
+        overlay = overlay.withColumnRenamed(x, f"y{i + 1}")
+    return local, overlay
+
+
+def apply_updates_blocked(local: DataFrame, overlay: DataFrame, deltas: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> tuple[DataFrame, DataFrame]:
+    """Local array and overlay after a batch of changes."""
+    at, faces = affected_blocked(deltas, spec, boxes)
+    return _added(local, at, spec.axes), _added(overlay, faces, ["face", *[f"y{i + 1}" for i in range(spec.n)]])
+
+
+def _added(cube: DataFrame, touched: DataFrame, keys: list[str]) -> DataFrame:
+    more = touched.groupBy(*keys).agg(F.sum("delta").alias("dv"), F.sum("dcnt").alias("dc"))
+    add = lambda a, b: (F.coalesce(F.col(a), F.lit(0)) + F.coalesce(F.col(b), F.lit(0))).cast("bigint").alias(a)
+    return cube.join(more, keys, "full").select(*keys, add("v", "dv"), add("cnt", "dc"))
+
+
 def affected(layout: str, updates: DataFrame, spec: CubeSpec) -> DataFrame:
     if layout == "base":
         return updates.select("*", *[F.col(c).alias(x) for c, x in zip(us(spec), spec.axes)])
