@@ -8,10 +8,15 @@ unsigned 32-bit integers, in a dictionary of bounded size.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import os
 import re
 from array import array
 
+import pyarrow as pa
+
 #: The code points with the Unicode property White_Space.
 BLANKS = "".join(map(chr, [*range(0x9, 0xE), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]))
 BLANK_RUN = re.compile(f"[{BLANKS}] ")
@@ -147,5 +152,12 @@ def library_encoder(path: str, blanks_vanish: bool, cached_units: int = 600_000)
 
 
 def forget() -> None:
-    """Free the dictionaries that earlier tasks left in this worker."""
+    """Free the dictionaries that earlier tasks left in this worker, and give what that
+    frees back to the system."""
+    if not _KEPT:
+        return
     _KEPT.clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only glibc has it
+        ctypes.CDLL(None).malloc_trim(0)

@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import join_skewed, materialize, ship
+from .encoding import forget
 
 _SPLIT = re.compile(r"(?<=\n)|(?<=[.!?] )")
 #: One window in so many meets the condition; the least and most lines of a chunk.
@@ -59,6 +60,7 @@ def content(lines: list[str], start: int, stop: int) -> str:
 
 def _chunks(batches):
     """Multi-line chunks: key of the document, place, hash and size."""
+    forget()
     for b in batches:
         for i in range(0, b.num_rows, 1000):
             part = b.slice(i, 1000)
@@ -76,6 +78,7 @@ def _chunks(batches):
 
 def _contents(batches):
     """What the suspect chunks hold."""
+    forget()
     for b in batches:
         for i in range(0, b.num_rows, 500):
             rows = []
@@ -93,6 +96,7 @@ def _removed(names: list[str]):
     at_text, at_drop = names.index("text"), names.index("__drop")
 
     def run(batches):
+        forget()
         for b in batches:
             for i in range(0, b.num_rows, 500):
                 part = b.slice(i, 500)

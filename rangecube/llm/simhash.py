@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import components, discard, join_skewed, materialize, ship, text_or_empty
+from .encoding import forget
 
 #: A bucket with more distinct fingerprints is searched by probing instead.
 BUCKET_LIMIT = 20_000
@@ -75,6 +76,7 @@ def _prints(k: int):
     of = functools.partial(fingerprint, k=k) if k else word_fingerprint
 
     def run(batches):
+        forget()
         for b in batches:
             for i in range(0, b.num_rows, 2000):
                 part = b.slice(i, 2000)
@@ -110,6 +112,7 @@ def spanning(prints: np.ndarray, radius: int):
 
 def _bucket_links(radius: int):
     def run(batches):
+        forget()
         held: list[np.ndarray] = []
         key, out = None, []
 
@@ -200,6 +203,7 @@ def near_groups(docs: DataFrame, k: int = 3, radius: int = 2) -> DataFrame:
 
 def _shingle_sets(k: int):
     def run(batches):
+        forget()
         for b in batches:
             for i in range(0, b.num_rows, 500):
                 part = b.slice(i, 500)
@@ -214,6 +218,7 @@ def _shingle_sets(k: int):
 
 def _verified(similarity: float):
     def run(batches):
+        forget()
         for b in batches:
             keep = []
             for x, y in zip(b.column(2), b.column(3)):
