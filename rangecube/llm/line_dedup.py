@@ -5,6 +5,10 @@ passages are cut alike. A rolling hash over the last lines' hashes ends a chunk
 where it meets a condition, hence the same passage is cut at the same lines wherever
 it stands. Chunks of two lines or more that occur again anywhere are removed but for
 their first occurrence, after their bytes were compared.
+
+Chunks only catch a passage that holds a whole one. `remove_passages` looks at every
+two lines in a row instead, so that all whole lines of any repeated passage of two
+lines or more go, wherever it begins.
 """
 
 from __future__ import annotations
@@ -58,41 +62,84 @@ def content(lines: list[str], start: int, stop: int) -> str:
     return "\n".join(x.strip() for x in lines[start:stop])
 
 
-def _chunks(batches):
-    """Multi-line chunks: key of the document, place, hash and size."""
-    forget()
-    for b in batches:
-        for i in range(0, b.num_rows, 1000):
-            part = b.slice(i, 1000)
-            ids, keys = part.column(0).to_pylist(), part.column(1).to_pylist()
-            rows = []
-            for doc, key, text in zip(ids, keys, part.column(2).to_pylist()):
-                lines = lines_of(text)
-                for seq, (s, e) in enumerate(chunks_of(lines)):
-                    if e - s >= LEAST:
-                        rows.append((doc, key, seq, xxhash.xxh3_128_digest(content(lines, s, e))))
-            if rows:
-                a, k, q, h = zip(*rows)
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(k, pa.int64()), pa.array(q, pa.int32()), pa.array(h, pa.binary())], ["doc_id", "key", "seq", "print"])
-
-
-def _contents(batches):
-    """What the suspect chunks hold."""
-    forget()
-    for b in batches:
-        for i in range(0, b.num_rows, 500):
-            rows = []
-            for row in b.slice(i, 500).to_pylist():
-                lines = lines_of(row["text"])
-                cuts = chunks_of(lines)
-                for x in row["chunks"]:
-                    rows.append((row["doc_id"], row["key"], x["seq"], x["print"], content(lines, *cuts[x["seq"]])))
-            if rows:
-                a, k, q, h, c = zip(*rows)
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(k, pa.int64()), pa.array(q, pa.int32()), pa.array(h, pa.binary()), pa.array(c, pa.string())], ["doc_id", "key", "seq", "print", "content"])
-
-
-def _removed(names: list[str]):
+def windows_of(lines: list[str]) -> list[tuple[int, int]]:
+    """(from, to) of every two lines in a row; blank lines between them don't count."""
+    full = [i for i, x in enumerate(lines) if not x.isspace()]
+    return [(i, j + 1) for i, j in zip(full, full[1:])]
+
+
+def window_content(lines: list[str], start: int, stop: int) -> str:
+    return f"{lines[start].strip()}\n{lines[stop - 1].strip()}"
+
+
+def without_windows(lines: list[str], drop) -> tuple[str, int]:
+    """The text without the lines of the windows `drop` and the blank lines behind them,
+    and the number of passages that this takes out."""
+    cuts = windows_of(lines)
+    gone = {i for seq in drop for i in range(*cuts[seq])}
+    kept, runs, before = [], 0, False
+    for i, line in enumerate(lines):
+        out = i in gone or before and line.isspace()
+        runs += out and not before
+        if not out:
+            kept.append(line)
+        before = out
+    return "".join(kept), runs
+
+
+def without_chunks(lines: list[str], drop) -> tuple[str, int]:
+    return "".join("".join(lines[s:e]) for seq, (s, e) in enumerate(chunks_of(lines)) if seq not in drop), len(drop)
+
+
+#: How a text is taken apart, what a part holds and how parts are taken out.
+CHUNKS, WINDOWS = (chunks_of, content, without_chunks), (windows_of, window_content, without_windows)
+
+
+def _parts(way):
+    """Parts of two lines or more: key of the document, place and hash."""
+    cut, said, _ = way
+
+    def run(batches):
+        forget()
+        for b in batches:
+            for i in range(0, b.num_rows, 1000):
+                part = b.slice(i, 1000)
+                ids, keys = part.column(0).to_pylist(), part.column(1).to_pylist()
+                rows = []
+                for doc, key, text in zip(ids, keys, part.column(2).to_pylist()):
+                    lines = lines_of(text)
+                    for seq, (s, e) in enumerate(cut(lines)):
+                        if e - s >= LEAST:
+                            rows.append((doc, key, seq, xxhash.xxh3_128_digest(said(lines, s, e))))
+                if rows:
+                    a, k, q, h = zip(*rows)
+                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(k, pa.int64()), pa.array(q, pa.int32()), pa.array(h, pa.binary())], ["doc_id", "key", "seq", "print"])
+
+    return run
+
+
+def _contents(way):
+    """What the suspect parts hold."""
+    cut, said, _ = way
+
+    def run(batches):
+        forget()
+        for b in batches:
+            for i in range(0, b.num_rows, 500):
+                rows = []
+                for row in b.slice(i, 500).to_pylist():
+                    lines = lines_of(row["text"])
+                    cuts = cut(lines)
+                    for x in row["chunks"]:
+                        rows.append((row["doc_id"], row["key"], x["seq"], x["print"], said(lines, *cuts[x["seq"]])))
+                if rows:
+                    a, k, q, h, c = zip(*rows)
+                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(k, pa.int64()), pa.array(q, pa.int32()), pa.array(h, pa.binary()), pa.array(c, pa.string())], ["doc_id", "key", "seq", "print", "content"])
+
+    return run
+
+
+def _removed(names: list[str], without):
     at_text, at_drop = names.index("text"), names.index("__drop")
 
     def run(batches):
@@ -104,10 +151,7 @@ def _removed(names: list[str]):
                 for text, drop in zip(part.column(at_text).to_pylist(), part.column(at_drop).to_pylist()):
                     n = 0
                     if drop:
-                        lines = lines_of(text)
-                        cuts, drop = chunks_of(lines), set(drop)
-                        text = "".join("".join(lines[s:e]) for seq, (s, e) in enumerate(cuts) if seq not in drop)
-                        n = len(drop)
+                        text, n = without(lines_of(text), set(drop))
                     texts.append(text)
                     gone.append(n)
                 cols = {name: part.column(k) for k, name in enumerate(names) if name not in ("text", "__drop")}
@@ -117,12 +161,12 @@ def _removed(names: list[str]):
     return run
 
 
-def repeated_chunks(docs: DataFrame) -> DataFrame:
-    """(doc_id, key, seqs): the chunks to remove from each document. `key` is the hash
+def repeated_chunks(docs: DataFrame, way=CHUNKS) -> DataFrame:
+    """(doc_id, key, seqs): the chunks, or other parts, to remove from each document. `key` is the hash
     of the text, so rows of one id with other texts are other documents."""
     ship(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("key"), "text").where("text is not null")
-    found = materialize(texts.mapInArrow(_chunks, "doc_id bigint, key bigint, seq int, print binary"), "chunks")
+    found = materialize(texts.mapInArrow(_parts(way), "doc_id bigint, key bigint, seq int, print binary"), "chunks")
     total = found.count()
     place = F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)).alias("d"), "key", "seq")
     twice = found.groupBy("print").agg(F.count("*").alias("n")).where("n > 1")
@@ -134,7 +178,7 @@ def repeated_chunks(docs: DataFrame) -> DataFrame:
         texts.alias("t")
         .join(per_doc.alias("p"), (F.col("t.key") == F.col("p.key")) & F.col("t.doc_id").eqNullSafe(F.col("p.doc_id")))
         .select("t.doc_id", "t.key", "t.text", "p.chunks")
-        .mapInArrow(_contents, "doc_id bigint, key bigint, seq int, print binary, content string")
+        .mapInArrow(_contents(way), "doc_id bigint, key bigint, seq int, print binary, content string")
     )
     # grouping by the whole content compares bytes; copies meet in the map tasks first
     same = held.groupBy("print", "content").agg(F.min(place).alias("first"), F.count("*").alias("n"))
@@ -147,7 +191,14 @@ def repeated_chunks(docs: DataFrame) -> DataFrame:
     return again.groupBy("doc_id", "key").agg(F.collect_set("seq").alias("seqs"))
 
 
-def remove_repeated(docs: DataFrame) -> DataFrame:
+def remove_passages(docs: DataFrame) -> DataFrame:
+    """As `remove_repeated`, but a line goes if two lines in a row that hold it stand at
+    an earlier place, whatever lies around them; so every line that goes stays where it
+    stands first. `chunks_removed` counts the passages taken out."""
+    return remove_repeated(docs, WINDOWS)
+
+
+def remove_repeated(docs: DataFrame, way=CHUNKS) -> DataFrame:
     """The table with repeated chunks removed from `text`, and `chunks_removed`.
 
     The occurrence with the smallest (doc_id, text hash, place) stays; null ids come
@@ -157,9 +208,9 @@ def remove_repeated(docs: DataFrame) -> DataFrame:
     """
     ship(docs.sparkSession)
     names = docs.columns
-    drop = materialize(repeated_chunks(docs), "repeated-chunks").select(F.col("doc_id").alias("__id"), F.col("key").alias("__k"), F.col("seqs").alias("__drop"))
+    drop = materialize(repeated_chunks(docs, way), "repeated-chunks").select(F.col("doc_id").alias("__id"), F.col("key").alias("__k"), F.col("seqs").alias("__drop"))
     cond = (F.xxhash64("text") == F.col("__k")) & F.col("doc_id").cast("bigint").eqNullSafe(F.col("__id"))
     joined = docs.join(drop, cond, "left").drop("__id", "__k")
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("text", "__drop"))
-    out = joined.mapInArrow(_removed(joined.columns), f"{schema + ', ' if schema else ''}text string, chunks_removed int")
+    out = joined.mapInArrow(_removed(joined.columns, way[2]), f"{schema + ', ' if schema else ''}text string, chunks_removed int")
     return out.select(*names, "chunks_removed")

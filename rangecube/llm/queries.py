@@ -10,9 +10,9 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .line_dedup import remove_repeated
+    from .line_dedup import remove_passages
 
-    return remove_repeated(_table(spark, sf_dir, "documents"))
+    return remove_passages(_table(spark, sf_dir, "documents"))
 
 
 def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
