@@ -33,14 +33,25 @@ def radix_lists(d: int, monotone: bool = True) -> list[tuple[int, ...]]:
     return sorted(out)
 
 
-def enumerate_designs(cls: str, n: int, d: int, monotone: bool = True, equal_axes: bool = False) -> Iterator[tuple[str, CubeSpec | tuple, dict]]:
-    """Designs up to a permutation of the axes, as all axes are alike."""
+def block_lists(d: int) -> list[tuple[int, ...]]:
+    """Lists for blocks of every size, whether or not it divides d, and the flat axis;
+    without those that can't be in a least buffer. A buffer holds the product of the
+    axes' anchors, and a change touches all less the product of what the axes hold
+    below, so a block goes if another has no more anchors and holds more below."""
+    held = {b: (-(-d // b), sum(v - v % b + 1 for v in range(d))) for b in range(1, d + 1)}
+    beaten = lambda c, y: any(p <= c and q >= y and (p, q) != (c, y) for p, q in held.values())
+    return sorted((-(-d // b), b) if b < d else (d,) for b, x in held.items() if not beaten(*x))
+
+
+def enumerate_designs(cls: str, n: int, d: int, monotone: bool = True, equal_axes: bool = False, lists: list[tuple[int, ...]] | None = None) -> Iterator[tuple[str, CubeSpec | tuple, dict]]:
+    """Designs up to a permutation of the axes, as all axes are alike; bands of the given
+    radix lists, if any."""
     divisors = [b for b in range(1, d + 1) if d % b == 0]
     pick = (lambda xs: [(x,) * n for x in xs]) if equal_axes else (lambda xs: itertools.combinations_with_replacement(xs, n))
     if cls == "band":
-        for lists in pick(radix_lists(d, monotone)):
-            spec = CubeSpec((d,) * n, tuple(x[1:] for x in lists))
-            yield " ".join(",".join(map(str, x)) for x in lists), spec, costs.band_costs(spec)
+        for axes in pick(lists or radix_lists(d, monotone)):
+            spec = CubeSpec((d,) * n, tuple(x[1:] for x in axes))
+            yield " ".join(",".join(map(str, x)) for x in axes), spec, costs.band_costs(spec)
     elif cls == "rect":
         for boxes in pick(divisors):
             spec = CubeSpec((d,) * n, tuple((b,) for b in boxes))
