@@ -390,7 +390,7 @@ def _all_designs(s: SparkSession, n: int, d: int) -> DataFrame:
 
 
 _add("pareto_expected", lambda s, d: D.pareto(_all_designs(s, 4, 128), "e_query", "e_update"))
-_add("pareto_worst", lambda s, d: D.pareto(D.designs(s, "band", 4, 128, equal_axes=True), "w_query", "w_update"))
+_add("pareto_worst", lambda s, d: D.pareto(D.worst_designs(s, 4, 128), "w_query", "w_update"))
 # buffers take bands with blocks of every size
 _add("pareto_memory", lambda s, d: D.pareto(D.designs(s, "blocked", 4, 128).unionByName(D.designs(s, "rect", 4, 128)).unionByName(D.designs(s, "band", 4, 128, lists=D.block_lists(128))), "min_cell", "b_update"))
 _add("choose_design", lambda s, d: D.choose_design(_all_designs(s, 3, 128), 20_000.0))

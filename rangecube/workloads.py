@@ -177,15 +177,15 @@ _add(
 
 
 def _orderings(s: SparkSession, d: str) -> DataFrame:
-    """Of the band designs of equal lists the best of each height, worst case."""
-    df = D.designs(s, "band", 4, 128, equal_axes=True)
+    """Of the band designs the best of each height, worst case."""
+    df = D.worst_designs(s, 4, 128)
     w = Window.partitionBy("height").orderBy("w_query", "w_update", "design")
     return df.withColumn("place", F.row_number().over(w)).where("place = 1").select("height", "design", "w_query", "w_update")
 
 
 _add("band_orderings", _orderings)
 for _n, _d in ((4, 512), (4, 1024), (5, 128), (7, 128)):
-    _add(f"worst_band_n{_n}_d{_d}", lambda s, d, n=_n, z=_d: D.pareto(D.designs(s, "band", n, z, equal_axes=True), "w_query", "w_update"))
+    _add(f"worst_band_n{_n}_d{_d}", lambda s, d, n=_n, z=_d: D.pareto(D.worst_designs(s, n, z), "w_query", "w_update"))
 
 # relational operators around the cubes ---------------------------------------------
 _add(
