@@ -10,6 +10,7 @@ some v is orthogonal to the labels of all of them, so the two agree under v's ma
 from __future__ import annotations
 
 import functools
+import math
 
 import numpy as np
 import pyarrow as pa
@@ -235,13 +236,155 @@ def _verified(similarity: float):
 BROADCAST_ROWS = 2_000_000
 
 
+#: Odd factors by which the hashes of a shingle's words are told apart by place.
+_FACTORS = [int(xxhash.xxh64_intdigest(bytes([i]))) | 1 for i in range(64)]
+
+
+def tokens_of(text: str, k: int) -> np.ndarray:
+    """The set of a text's shingles as hashes, ascending."""
+    words = words_of(text)
+    if not words:
+        return np.zeros(0, np.uint64)
+    w = np.fromiter(map(_hash, words), np.uint64, len(words))
+    n = min(k, len(w))
+    out = np.full(len(w) - n + 1, n, np.uint64)
+    for i in range(n):
+        out += w[i : len(w) - n + 1 + i] * np.uint64(_FACTORS[i % 64])
+        out ^= out >> np.uint64(29)
+    return np.unique(out)
+
+
+def _prefixes(k: int, similarity: float, common):
+    """Rows (token, node, part, size, at) of the first tokens of each text: two sets of
+    that similarity share one of these at least, in whatever order all sets are taken.
+    Here common tokens come last."""
+
+    def run(batches):
+        forget()
+        late = None if common is None else np.frombuffer(common.value, np.uint64)
+        for b in batches:
+            for i in range(0, b.num_rows, 500):
+                part = b.slice(i, 500)
+                tokens, sizes, ats, counts = [], [], [], []
+                for text in part.column(0).to_pylist():
+                    x = tokens_of(text, k)
+                    size = len(x)
+                    if size:
+                        if late is not None and len(late):
+                            found = late[np.minimum(np.searchsorted(late, x), len(late) - 1)] == x
+                            x = np.concatenate([x[~found], x[found]])
+                        x = x[: size - math.ceil(similarity * size - 1e-9) + 1]
+                    else:
+                        x = np.zeros(1, np.uint64)
+                    tokens.append(x)
+                    counts.append(len(x))
+                    sizes.append(size)
+                    ats.append(np.arange(len(x), dtype=np.int32))
+                col = lambda j: pa.array(np.repeat(part.column(j).to_numpy(), counts))
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tokens).view(np.int64)), col(1), col(2), pa.array(np.repeat(np.array(sizes, np.int32), counts)), pa.array(np.concatenate(ats))], ["token", "node", "part", "size", "at"])
+
+    return run
+
+
+def prefix_pairs(node: np.ndarray, part: np.ndarray, size: np.ndarray, at: np.ndarray, similarity: float):
+    """Of the texts that share a token those pairs of different parts that may be near:
+    by their sizes, and by what is left of both sets from the token on."""
+    _, first = np.unique(node, return_index=True)
+    first = first[np.argsort(size[first], kind="stable")]
+    node, part, size, at = node[first], part[first], size[first].astype(np.int64), at[first]
+    if not size[0]:  # texts without words are alike
+        yield node[1:], np.full(len(node) - 1, node[0])
+        return
+    if (part == part[0]).all():
+        return
+    left, ends = size - at, np.searchsorted(size, size / similarity + 1e-6, "right")
+    for i in range(len(node) - 1):
+        j = slice(i + 1, int(ends[i]))
+        need = similarity / (1 + similarity) * (size[i] + size[j]) - 1e-6
+        ok = (part[j] != part[i]) & (np.minimum(left[i], left[j]) >= need)
+        if ok.any():
+            other = node[j][ok]
+            yield np.minimum(other, node[i]), np.maximum(other, node[i])
+
+
+def _prefix_join(similarity: float):
+    def run(batches):
+        forget()
+        held = None
+
+        def close(cols, whole):
+            token = cols[0]
+            cut = np.flatnonzero(token[1:] != token[:-1]) + 1
+            starts, ends = np.r_[0, cut], np.r_[cut, len(token)]
+            if not whole:
+                starts, ends = starts[:-1], ends[:-1]
+            for s, e in zip(*(x[ends - starts > 1].tolist() for x in (starts, ends))):
+                for a, b in prefix_pairs(*(c[s:e] for c in cols[1:]), similarity):
+                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+        for b in batches:
+            if not b.num_rows:
+                continue
+            cols = [c.to_numpy() for c in b.columns]
+            if held is not None:
+                cols = [np.concatenate(x) for x in zip(held, cols)]
+            yield from close(cols, False)
+            at = int(np.searchsorted(cols[0], cols[0][-1], "left"))
+            held = [c[at:].copy() for c in cols]
+        if held is not None:
+            yield from close(held, True)
+
+    return run
+
+
+#: Texts from which common tokens are learned, and how many of these hold one.
+SAMPLE, COMMON = 20_000, 32
+
+
+def exact_pairs(texts: DataFrame, named: DataFrame, words: int, similarity: float) -> DataFrame:
+    """All pairs (a, b) of nodes in different parts whose texts may be that similar: none
+    that is so similar is missed. `named` has sha, node and part of each text."""
+    spark = texts.sparkSession
+    total = named.count()
+    names = F.broadcast(named) if total <= BROADCAST_ROWS else named
+    held = texts.withColumn("sha", F.unhex(F.sha2("text", 256))).join(names, "sha").select("text", "node", "part")
+    schema = "token bigint, node bigint, part bigint, size int, at int"
+    # which tokens come late is free, so a sample may tell
+    some = held.where(F.pmod(F.xxhash64("node"), F.lit(max(1, total // SAMPLE))) == 0).dropDuplicates(["node"])
+    seen = some.mapInArrow(_prefixes(words, similarity, None), schema).groupBy("token").count().where(F.col("count") > COMMON)
+    late = np.array([r.token for r in seen.orderBy(F.desc("count")).limit(50_000).collect()], np.int64).view(np.uint64)
+    common = spark.sparkContext.broadcast(np.sort(late).tobytes())
+    n = int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
+    rows = held.mapInArrow(_prefixes(words, similarity, common), schema)
+    return rows.repartition(n, "token").sortWithinPartitions("token").mapInArrow(_prefix_join(similarity), "a bigint, b bigint").distinct()
+
+
+def _near(texts: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float) -> DataFrame:
+    """The pairs of nodes whose shingles are that similar."""
+    linked = materialize(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "linked")
+    shas = linked.join(nodes.select("node", "sha"), "node")
+    if linked.count() <= BROADCAST_ROWS:
+        shas = F.broadcast(shas)
+    found = texts.withColumn("sha", F.unhex(F.sha2("text", 256))).join(shas, "sha").select("node", "text")
+    # copies of a text give the same set; one is kept before anything moves
+    sets = materialize(found.mapInArrow(_shingle_sets(words), "node bigint, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles")), "shingle-sets")
+    near = (
+        pairs.join(sets.withColumnRenamed("node", "a").withColumnRenamed("shingles", "p"), "a")
+        .join(sets.withColumnRenamed("node", "b").withColumnRenamed("shingles", "q"), "b")
+        .select("a", "b", "p", "q")
+        .mapInArrow(_verified(similarity), "a bigint, b bigint")
+    )
+    return materialize(near, "near")
+
+
 def near_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, radius: int = 5) -> DataFrame:
     """(doc_id, component_id) of near copies: the share of common `words`-word shingles
     is at least `similarity`.
 
-    Candidates are pairs within `radius` of the fingerprints of their word sets, which
-    finds nearly all pairs of that similarity; each is compared by its shingles before
-    it links. Equal texts are one node and equal fingerprints are compared too. Nulls
+    The first candidates are pairs within `radius` of the fingerprints of their word
+    sets; texts that these leave in different groups are then joined on prefixes of their
+    shingle sets, which misses no pair of that similarity. Each pair is compared by its
+    shingles before it links. Equal texts are one node. Nulls
     count as empty texts, which are copies of each other; null ids never are the
     smallest unless a group has no other; repeated rows share their group.
     """
@@ -256,19 +399,11 @@ def near_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, rad
     pairs = links.join(left, "a").join(right, "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
     shared = join_skewed(nodes.select("node", "fp"), prints.where("n > 1"), "fp", "n", nodes.count()).where("node <> rep")
     pairs = materialize(pairs.unionByName(shared.select(F.col("node").alias("a"), F.col("rep").alias("b"))), "candidates")
-    linked = materialize(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "linked")
-    shas = linked.join(nodes.select("node", "sha"), "node")
-    if linked.count() <= BROADCAST_ROWS:
-        shas = F.broadcast(shas)
-    found = texts.withColumn("sha", F.unhex(F.sha2("text", 256))).join(shas, "sha").select("node", "text")
-    # copies of a text give the same set; one is kept before anything moves
-    sets = materialize(found.mapInArrow(_shingle_sets(words), "node bigint, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles")), "shingle-sets")
-    near = (
-        pairs.join(sets.withColumnRenamed("node", "a").withColumnRenamed("shingles", "p"), "a")
-        .join(sets.withColumnRenamed("node", "b").withColumnRenamed("shingles", "q"), "b")
-        .select("a", "b", "p", "q")
-        .mapInArrow(_verified(similarity), "a bigint, b bigint")
-    )
+    near = _near(texts, nodes, pairs, words, similarity)
+    # the rest of the pairs: those that the fingerprints miss or that hang on a link that failed
+    named = nodes.join(components(near), "node", "left").select("sha", "node", F.coalesce("component", "node").alias("part"))
+    rest = materialize(exact_pairs(texts, materialize(named, "parts"), words, similarity), "exact-candidates")
+    near = near.unionByName(_near(texts, nodes, rest, words, similarity))
     part = components(near)
     named = nodes.join(part, "node", "left").select("sha", "low", "n", F.coalesce("component", "node").alias("part"))
     least = named.groupBy("part").agg(F.min("low").alias("component_id"))
