@@ -31,3 +31,10 @@ def test_no_near_pair_is_missed(spark):
         w = words(rnd, n)
         texts += [" ".join(w), " ".join([*w[1:], "end"]), " ".join(changed(rnd, w, max(1, n // 50)))]
     held_against_brute_force(spark, [*texts, "", " ", "\n"])
+
+
+def test_groups_about_the_limit(spark):
+    """Many copies of a text whose likenesses lie on both sides of 0.8."""
+    rnd = random.Random(6)
+    w = words(rnd, 120)
+    held_against_brute_force(spark, [" ".join(changed(rnd, w, rnd.randint(1, 4))) for _ in range(150)])
