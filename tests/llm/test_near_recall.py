@@ -38,3 +38,14 @@ def test_groups_about_the_limit(spark):
     rnd = random.Random(6)
     w = words(rnd, 120)
     held_against_brute_force(spark, [" ".join(changed(rnd, w, rnd.randint(1, 4))) for _ in range(150)])
+
+
+def test_failed_representative(spark):
+    """Texts of one fingerprint that aren't like the first but like each other."""
+    rnd, texts = random.Random(7), []
+    for _ in range(12):
+        w = words(rnd, 180)
+        blocks = [w[i : i + 6] for i in range(0, len(w), 6)]
+        rnd.shuffle(blocks)
+        texts += [" ".join(sum(blocks, [])), " ".join(w), " ".join([*w, w[-1]])]
+    held_against_brute_force(spark, texts)
