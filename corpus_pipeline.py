@@ -18,9 +18,13 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeated multi-line chunks go; so do documents of which nothing is left."""
-    out = remove_repeated(docs).where("not (chunks_removed > 0 and trim(text) = '')")
-    return out.withColumn("n_chars", F.when(F.col("chunks_removed") > 0, F.char_length("text").cast("bigint")).otherwise(F.col("n_chars"))).drop("chunks_removed")
+    """Repeated passages of lines go, and so do documents of which nothing is left;
+    n_chars follows the text. Null and empty texts, null and repeated ids stay as
+    `remove_repeated` says; extra columns are kept; an empty table stays empty."""
+    out = remove_repeated(docs, "__removed").where("not (__removed > 0 and trim(text) = '')")
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.when(F.col("__removed") > 0, F.char_length("text").cast("bigint")).otherwise(F.col("n_chars")))
+    return out.drop("__removed")
 
 
 def dedup_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

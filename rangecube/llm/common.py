@@ -88,12 +88,12 @@ def join_skewed(rows: DataFrame, lookup: DataFrame, key: str, weight: str, total
     """Inner join of `rows` with a stored `lookup` that has each key once and the
     number of rows of each key in `weight`. Hot keys, fewer than HOT_SHARE of them
     whatever the data, are broadcast, so their rows stay where they are; the rest is
-    shuffled. Keys aren't null."""
+    shuffled, whatever its size, so that plans don't change with it. Keys aren't null."""
     hot = F.col(weight) * HOT_SHARE > F.lit(total)
     few = lookup.where(hot)
     others = [c for c in lookup.columns if c != key]
     here = rows.join(F.broadcast(few), key)
-    there = rows.join(F.broadcast(few.select(key)), key, "left_anti").join(lookup.where(~hot), key)
+    there = rows.join(F.broadcast(few.select(key)), key, "left_anti").join(lookup.where(~hot).hint("merge"), key)
     return here.unionByName(there.select(*rows.columns, *others))
 
 

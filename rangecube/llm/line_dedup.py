@@ -1,33 +1,35 @@
 """Line dedup over content-defined chunks of lines.
 
-Texts are cut into lines, at line breaks and behind sentence ends, so wrapped
-passages are cut alike. A rolling hash over the last lines' hashes ends a chunk
-where it meets a condition, hence the same passage is cut at the same lines wherever
-it stands. Chunks of two lines or more that occur again anywhere are removed but for
-their first occurrence, after their bytes were compared.
-
-Chunks only catch a passage that holds a whole one. `remove_passages` looks at every
-two lines in a row instead, so that all whole lines of any repeated passage of two
-lines or more go, wherever it begins.
+Texts are cut into lines, at line breaks and behind sentence ends, so wrapped passages
+are cut alike. A rolling hash over the hashes of two lines chooses the boundaries: a
+chunk begins at each place where that hash isn't above the hashes on both sides. This
+depends on at most four lines around the place, so a passage is cut alike wherever it
+stands, and of any two places in a row one at least is a boundary.
+
+Chunks meet by their heads, the two lines at the boundary, so any repeated passage of
+three lines holds a chunk that is found. From there matches grow line by line: around
+heads that occur more than once every two lines in a row are compared, byte for byte,
+and those that stand at an earlier place go. So all whole lines of a repeated passage
+go, but for its first occurrence.
 """
 
 from __future__ import annotations
 
 import re
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import join_skewed, materialize, ship
+from .common import discard, join_skewed, materialize, ship
 from .encoding import forget
 
 _SPLIT = re.compile(r"(?<=\n)|(?<=[.!?] )")
-#: One window in so many meets the condition; the least and most lines of a chunk.
-MEAN, LEAST, MOST = 3, 2, 64
-_MASK = (1 << 64) - 1
-_FACTOR = 0x9E3779B97F4A7C15
+_FACTOR = np.uint64(0x9E3779B97F4A7C15)
+#: Bytes of a line's digest; two make the digest of two lines in a row.
+DIGEST = 12
 
 
 def lines_of(text: str) -> list[str]:
@@ -39,44 +41,93 @@ def lines_of(text: str) -> list[str]:
     return [x for x in text.split("\0") if x]
 
 
-def chunks_of(lines: list[str]) -> list[tuple[int, int]]:
-    """(from, to) of each chunk. A chunk ends where the window meets the condition and
-    the window before did not, so that, but for MOST, ends depend on the last three
-    lines alone and are two lines apart at least."""
-    out, start = [], 0
-    before, met = 0, True
-    for i, line in enumerate(lines):
-        h = xxhash.xxh64_intdigest(line.strip())
-        rolled = (h + _FACTOR * before) & _MASK  # a window of this line and the one before
-        here = (rolled >> 32) % MEAN == 0
-        if (here and not met) or i + 1 - start >= MOST:
-            out.append((start, i + 1))
-            start = i + 1
-        before, met = h, here
-    if start < len(lines):
-        out.append((start, len(lines)))
-    return out
-
-
-def content(lines: list[str], start: int, stop: int) -> str:
-    return "\n".join(x.strip() for x in lines[start:stop])
-
-
-def windows_of(lines: list[str]) -> list[tuple[int, int]]:
-    """(from, to) of every two lines in a row; blank lines between them don't count."""
-    full = [i for i, x in enumerate(lines) if not x.isspace()]
-    return [(i, j + 1) for i, j in zip(full, full[1:])]
-
-
-def window_content(lines: list[str], start: int, stop: int) -> str:
-    return f"{lines[start].strip()}\n{lines[stop - 1].strip()}"
-
-
-def without_windows(lines: list[str], drop) -> tuple[str, int]:
-    """The text without the lines of the windows `drop` and the blank lines behind them,
-    and the number of passages that this takes out."""
-    cuts = windows_of(lines)
-    gone = {i for seq in drop for i in range(*cuts[seq])}
+def full_lines(lines: list[str]) -> list[int]:
+    """The lines that aren't blank; only these are compared."""
+    return [i for i, x in enumerate(lines) if not x.isspace()]
+
+
+def rolling(digests: list[bytes]) -> np.ndarray:
+    """The rolling hash of every two lines in a row, from the lines' digests."""
+    h = np.frombuffer(b"".join(x[:8] for x in digests), "<u8")
+    r = (h[:-1] + _FACTOR * h[1:]) * _FACTOR
+    return r ^ (r >> np.uint64(29))
+
+
+def heads_of(rolled: np.ndarray, doc: np.ndarray) -> np.ndarray:
+    """Where chunks begin: of each two places in a row in one document the one with the
+    smaller hash, both if they are equal; a lone place."""
+    same = doc[1:] == doc[:-1]
+    head = np.zeros(len(rolled), bool)
+    head[:-1] |= same & (rolled[:-1] <= rolled[1:])
+    head[1:] |= same & (rolled[1:] <= rolled[:-1])
+    lone = np.ones(len(rolled), bool)
+    lone[:-1] &= ~same
+    lone[1:] &= ~same
+    return head | lone
+
+
+def digest(line: str) -> bytes:
+    return xxhash.xxh3_128_digest(line.strip())[:DIGEST]
+
+
+def _heads(batches):
+    """Per document the places and the hashes of its chunk heads."""
+    forget()
+    for b in batches:
+        for i in range(0, b.num_rows, 1000):
+            part = b.slice(i, 1000)
+            digests, counts = [], []
+            for text in part.column(2).to_pylist():
+                own = [digest(x) for x in lines_of(text) if not x.isspace()]
+                digests += own
+                counts.append(len(own))
+            doc = np.repeat(np.arange(len(counts)), counts)
+            place = np.arange(len(doc)) - np.repeat(np.cumsum(counts) - counts, counts)
+            if len(doc) < 2:
+                continue
+            pair = np.flatnonzero(doc[1:] == doc[:-1])
+            rolled, doc, place = rolling(digests)[pair], doc[pair], place[pair]
+            head = heads_of(rolled, doc) if len(pair) else np.zeros(0, bool)
+            rolled, doc, place = rolled[head], doc[head], place[head]
+            rows, n = np.unique(doc, return_counts=True)
+            if not len(rows):
+                continue
+            off = pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32))
+            lists = [pa.ListArray.from_arrays(off, pa.array(place.astype(np.int32))), pa.ListArray.from_arrays(off, pa.array(rolled.view(np.int64)))]
+            at = pa.array(rows)
+            yield pa.RecordBatch.from_arrays([part.column(0).take(at), part.column(1).take(at), *lists], ["doc_id", "key", "places", "prints"])
+
+
+def _around(batches):
+    """Two kinds of rows for each document with repeated heads: every two lines in a row
+    that reach a line beyond such a head or less, and the lines of these once a batch."""
+    forget()
+    for b in batches:
+        for i in range(0, b.num_rows, 500):
+            rows, held = [], {}
+            for row in b.slice(i, 500).to_pylist():
+                lines = [x.strip() for x in lines_of(row["text"]) if not x.isspace()]
+                near = sorted({p + d for p in row["heads"] for d in (-1, 0, 1) if 0 <= p + d < len(lines) - 1})
+                own = {}
+                for k in near:
+                    for j in (k, k + 1):
+                        if j not in own:
+                            own[j] = digest(lines[j])
+                            held[own[j], lines[j]] = None
+                    rows.append((row["doc_id"], row["key"], k, own[k] + own[k + 1]))
+            n = len(rows)
+            a, k, q, h = zip(*rows) if rows else ((), (), (), ())
+            m = len(held)
+            cols = [pa.array([*a, *[None] * m], pa.int64()), pa.array([*k, *[None] * m], pa.int64()), pa.array([*q, *[None] * m], pa.int32())]
+            cols += [pa.array([*h, *[x for x, _ in held]], pa.binary()), pa.array([*[None] * n, *[x for _, x in held]], pa.string())]
+            yield pa.RecordBatch.from_arrays(cols, ["doc_id", "key", "seq", "print", "line"])
+
+
+def without(lines: list[str], drop) -> tuple[str, int]:
+    """The text without the two lines at each place in `drop` and the blank lines behind
+    them, and the number of passages that this takes out."""
+    full = full_lines(lines)
+    gone = {i for p in drop for i in range(full[p], full[p + 1] + 1)}
     kept, runs, before = [], 0, False
     for i, line in enumerate(lines):
         out = i in gone or before and line.isspace()
@@ -87,59 +138,7 @@ def without_windows(lines: list[str], drop) -> tuple[str, int]:
     return "".join(kept), runs
 
 
-def without_chunks(lines: list[str], drop) -> tuple[str, int]:
-    return "".join("".join(lines[s:e]) for seq, (s, e) in enumerate(chunks_of(lines)) if seq not in drop), len(drop)
-
-
-#: How a text is taken apart, what a part holds and how parts are taken out.
-CHUNKS, WINDOWS = (chunks_of, content, without_chunks), (windows_of, window_content, without_windows)
-
-
-def _parts(way):
-    """Parts of two lines or more: key of the document, place and hash."""
-    cut, said, _ = way
-
-    def run(batches):
-        forget()
-        for b in batches:
-            for i in range(0, b.num_rows, 1000):
-                part = b.slice(i, 1000)
-                ids, keys = part.column(0).to_pylist(), part.column(1).to_pylist()
-                rows = []
-                for doc, key, text in zip(ids, keys, part.column(2).to_pylist()):
-                    lines = lines_of(text)
-                    for seq, (s, e) in enumerate(cut(lines)):
-                        if e - s >= LEAST:
-                            rows.append((doc, key, seq, xxhash.xxh3_128_digest(said(lines, s, e))))
-                if rows:
-                    a, k, q, h = zip(*rows)
-                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(k, pa.int64()), pa.array(q, pa.int32()), pa.array(h, pa.binary())], ["doc_id", "key", "seq", "print"])
-
-    return run
-
-
-def _contents(way):
-    """What the suspect parts hold."""
-    cut, said, _ = way
-
-    def run(batches):
-        forget()
-        for b in batches:
-            for i in range(0, b.num_rows, 500):
-                rows = []
-                for row in b.slice(i, 500).to_pylist():
-                    lines = lines_of(row["text"])
-                    cuts = cut(lines)
-                    for x in row["chunks"]:
-                        rows.append((row["doc_id"], row["key"], x["seq"], x["print"], said(lines, *cuts[x["seq"]])))
-                if rows:
-                    a, k, q, h, c = zip(*rows)
-                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(k, pa.int64()), pa.array(q, pa.int32()), pa.array(h, pa.binary()), pa.array(c, pa.string())], ["doc_id", "key", "seq", "print", "content"])
-
-    return run
-
-
-def _removed(names: list[str], without):
+def _removed(names: list[str], count: str):
     at_text, at_drop = names.index("text"), names.index("__drop")
 
     def run(batches):
@@ -151,66 +150,66 @@ def _removed(names: list[str], without):
                 for text, drop in zip(part.column(at_text).to_pylist(), part.column(at_drop).to_pylist()):
                     n = 0
                     if drop:
-                        text, n = without(lines_of(text), set(drop))
+                        text, n = without(lines_of(text), drop)
                     texts.append(text)
                     gone.append(n)
                 cols = {name: part.column(k) for k, name in enumerate(names) if name not in ("text", "__drop")}
-                cols |= {"text": pa.array(texts, pa.string()), "chunks_removed": pa.array(gone, pa.int32())}
+                cols |= {"text": pa.array(texts, pa.string()), count: pa.array(gone, pa.int32())}
                 yield pa.RecordBatch.from_arrays(list(cols.values()), list(cols))
 
     return run
 
 
-def repeated_chunks(docs: DataFrame, way=CHUNKS) -> DataFrame:
-    """(doc_id, key, seqs): the chunks, or other parts, to remove from each document. `key` is the hash
-    of the text, so rows of one id with other texts are other documents."""
+def repeated_places(docs: DataFrame) -> DataFrame:
+    """(doc_id, key, seqs): the places of each document whose two lines, not counting
+    blank ones, stand at an earlier place. `key` is the hash of the text, so rows of one
+    id with other texts are other documents; null ids come last.
+
+    Joins with texts are sort merge joins whatever the sizes, so the plan that small
+    tables test is the one that large tables run.
+    """
     ship(docs.sparkSession)
-    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("key"), "text").where("text is not null")
-    found = materialize(texts.mapInArrow(_parts(way), "doc_id bigint, key bigint, seq int, print binary"), "chunks")
-    total = found.count()
+    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("key"), F.col("text").cast("string").alias("text")).where("text is not null")
+    found = materialize(texts.mapInArrow(_heads, "doc_id bigint, key bigint, places array<int>, prints array<bigint>"), "chunk-heads")
+    heads = found.select("doc_id", "key", F.explode(F.arrays_zip("places", "prints")).alias("h")).select("doc_id", "key", F.col("h.places").alias("seq"), F.col("h.prints").alias("print"))
+    total = found.agg(F.coalesce(F.sum(F.size("prints")), F.lit(0))).first()[0]
+    twice = materialize(heads.groupBy("print").agg(F.count("*").alias("n")).where("n > 1"), "repeated-heads")
+    suspects = join_skewed(heads, twice, "print", "n", total)
+    per_doc = materialize(suspects.groupBy("doc_id", "key").agg(F.collect_set("seq").alias("heads")), "suspect-documents")
+    same_doc = (F.col("t.key") == F.col("p.key")) & F.col("t.doc_id").eqNullSafe(F.col("p.doc_id"))
+    held = texts.alias("t").join(per_doc.hint("merge").alias("p"), same_doc).select("t.doc_id", "t.key", "t.text", "p.heads")
+    held = materialize(held.mapInArrow(_around, "doc_id bigint, key bigint, seq int, print binary, line string"), "compared-lines")
+    # lines with one digest are compared byte for byte; copies meet in the map tasks first
+    clash = held.where("line is not null").select("print", "line").distinct().groupBy("print").count().where("count > 1")
+    if clash.limit(1).count():
+        raise ValueError("different lines share a 96-bit digest; take longer digests")
+    pairs = held.where("line is null").drop("line")
     place = F.struct(F.coalesce("doc_id", F.lit(2**63 - 1)).alias("d"), "key", "seq")
-    twice = found.groupBy("print").agg(F.count("*").alias("n")).where("n > 1")
-    twice = materialize(twice, "repeated-prints")
-    suspects = join_skewed(found, twice, "print", "n", total)
-    per_doc = suspects.select("doc_id", "key", "seq", "print").groupBy("doc_id", "key").agg(F.collect_set(F.struct("seq", "print")).alias("chunks"))
-    per_doc = materialize(per_doc, "suspect-documents")
-    held = (
-        texts.alias("t")
-        .join(per_doc.alias("p"), (F.col("t.key") == F.col("p.key")) & F.col("t.doc_id").eqNullSafe(F.col("p.doc_id")))
-        .select("t.doc_id", "t.key", "t.text", "p.chunks")
-        .mapInArrow(_contents(way), "doc_id bigint, key bigint, seq int, print binary, content string")
-    )
-    # grouping by the whole content compares bytes; copies meet in the map tasks first
-    same = held.groupBy("print", "content").agg(F.min(place).alias("first"), F.count("*").alias("n"))
-    by_print = same.groupBy("print").agg(F.first("first").alias("first"), F.sum("n").alias("n"), F.count("*").alias("contents"))
-    by_print = materialize(by_print, "compared-prints")
-    if by_print.where("contents > 1").limit(1).count():
-        raise ValueError("different chunks share a 128-bit hash; group them by content instead")
-    rest = join_skewed(suspects.select("doc_id", "key", "seq", "print"), by_print.where("n > 1").drop("contents"), "print", "n", total)
-    again = rest.where(F.col("first") != place)
-    return again.groupBy("doc_id", "key").agg(F.collect_set("seq").alias("seqs"))
-
-
-def remove_passages(docs: DataFrame) -> DataFrame:
-    """As `remove_repeated`, but a line goes if two lines in a row that hold it stand at
-    an earlier place, whatever lies around them; so every line that goes stays where it
-    stands first. `chunks_removed` counts the passages taken out."""
-    return remove_repeated(docs, WINDOWS)
-
-
-def remove_repeated(docs: DataFrame, way=CHUNKS) -> DataFrame:
-    """The table with repeated chunks removed from `text`, and `chunks_removed`.
-
-    The occurrence with the smallest (doc_id, text hash, place) stays; null ids come
-    last. Null and empty texts stay as they are; rows that repeat id and text are one
-    document and are treated alike; all other columns are kept; an empty table stays
-    empty.
+    first = materialize(pairs.groupBy("print").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1"), "first-places")
+    again = join_skewed(pairs, first, "print", "n", total).where(F.col("first") != place)
+    out = materialize(again.groupBy("doc_id", "key").agg(F.collect_set("seq").alias("seqs")), "repeated-places")
+    for done in (found, twice, per_doc, held, first):
+        discard(done)
+    return out
+
+
+def remove_repeated(docs: DataFrame, count: str = "chunks_removed") -> DataFrame:
+    """The table with repeated passages of lines removed from `text`, and in the column
+    `count` how many passages were; a column of that name is replaced.
+
+    A line goes if it and the next or last line that isn't blank stand together at an
+    earlier place; places are in the order (doc_id, text hash, place) and null ids come
+    last. Lines are equal if their bytes are, blanks at their ends aside. A passage under
+    three lines is only found if it begins with a chunk. Null and empty texts stay as
+    they are; rows that repeat id and text are one document and are treated alike; other
+    columns are kept; an empty table stays empty.
     """
     ship(docs.sparkSession)
+    docs = docs.drop(count)
     names = docs.columns
-    drop = materialize(repeated_chunks(docs, way), "repeated-chunks").select(F.col("doc_id").alias("__id"), F.col("key").alias("__k"), F.col("seqs").alias("__drop"))
+    drop = repeated_places(docs).select(F.col("doc_id").alias("__id"), F.col("key").alias("__k"), F.col("seqs").alias("__drop"))
     cond = (F.xxhash64("text") == F.col("__k")) & F.col("doc_id").cast("bigint").eqNullSafe(F.col("__id"))
-    joined = docs.join(drop, cond, "left").drop("__id", "__k")
+    joined = docs.join(drop.hint("merge"), cond, "left").drop("__id", "__k")
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("text", "__drop"))
-    out = joined.mapInArrow(_removed(joined.columns, way[2]), f"{schema + ', ' if schema else ''}text string, chunks_removed int")
-    return out.select(*names, "chunks_removed")
+    out = joined.mapInArrow(_removed(joined.columns, count), f"{schema + ', ' if schema else ''}text string, `{count}` int")
+    return out.select(*names, count)

@@ -1,6 +1,7 @@
 import hashlib
 import math
 import random
+import re
 import zlib
 
 import numpy as np
@@ -14,7 +15,7 @@ from rangecube.llm.exact_dedup import exact_groups, golomb_decode, golomb_encode
 from rangecube.llm.hash_tree import Node, assign, balanced, grown, shard_documents
 from rangecube.llm.hnsw import near_vectors
 from rangecube.llm.language_id import evaluate, grams
-from rangecube.llm.line_dedup import chunks_of, content, lines_of, remove_repeated
+from rangecube.llm.line_dedup import digest, heads_of, lines_of, remove_repeated, rolling
 
 RND = random.Random(11)
 WORDS = [f"{a}{b}" for a in ("ka", "lo", "mi", "tu", "re", "so") for b in ("na", "vi", "pe", "dor", "x", "lum")]
@@ -202,29 +203,50 @@ def test_language_id(spark):
 
 
 def brute_lines(rows):
-    seen, rest = {}, []
+    """Every two full lines in a row that stand at an earlier place go, with the blank
+    lines between and behind them; nothing here is the library's."""
+    cut, first, out = {}, {}, []
     for d, t, *_ in rows:
-        lines = lines_of(t or "")
-        for q, (s, e) in enumerate(chunks_of(lines)):
-            if e - s >= 2:
-                key = (d if d is not None else 2**63 - 1, q)
-                c = content(lines, s, e)
-                k = seen.get(c)
-                seen[c] = min(k, key) if k else key
-    out = []
+        parts = re.findall(r".*?(?:\n|[.!?] |\Z)", t or "", re.S)
+        cut[d, t] = parts = [x for x in parts if x]
+        full = [x.strip() for x in parts if x.strip()]
+        for q, two in enumerate(zip(full, full[1:])):
+            place = (d if d is not None else 2**63 - 1, t, q)
+            first[two] = min(first.get(two, place), place)
     for d, t, *_ in rows:
-        lines = lines_of(t or "")
-        keep = [(s, e) for q, (s, e) in enumerate(chunks_of(lines)) if e - s < 2 or seen[content(lines, s, e)] == (d if d is not None else 2**63 - 1, q)]
-        out.append((d, None if t is None else "".join("".join(lines[s:e]) for s, e in keep)))
+        parts = cut[d, t]
+        at = [i for i, x in enumerate(parts) if x.strip()]
+        gone = set()
+        for q, (i, j) in enumerate(zip(at, at[1:])):
+            if first[parts[i].strip(), parts[j].strip()] != (d if d is not None else 2**63 - 1, t, q):
+                gone |= set(range(i, j + 1))
+                while j + 1 < len(parts) and not parts[j + 1].strip():
+                    j += 1
+                    gone.add(j)
+        out.append((d, None if t is None else "".join(x for i, x in enumerate(parts) if i not in gone)))
     return sorted(out, key=repr)
 
 
 @given(st.text(st.sampled_from("ab.!?\n \0"), max_size=60))
 def test_lines_make_the_text(text):
-    lines = lines_of(text)
-    assert "".join(lines) == text
-    cuts = chunks_of(lines)
-    assert [i for s, e in cuts for i in range(s, e)] == list(range(len(lines)))
+    assert "".join(lines_of(text)) == text
+
+
+@given(st.lists(st.integers(0, 6), min_size=3, max_size=12), st.lists(st.integers(7, 20), max_size=6), st.lists(st.integers(7, 20), max_size=6))
+def test_heads_do_not_shift(passage, ahead, behind):
+    """Away from its edges a passage has the same heads wherever it stands, and of two
+    places in a row one is a head."""
+
+    def heads(lines):
+        rolled = rolling([digest(f"line {x}") for x in lines])
+        return heads_of(rolled, np.zeros(len(rolled), int))
+
+    whole = heads([*ahead, *passage, *behind])
+    inner = slice(len(ahead), len(ahead) + len(passage) - 1)
+    alone, here = heads(passage), whole[inner]
+    assert (here[1:-1] == alone[1:-1]).all()
+    assert (alone <= here).all() if len(passage) > 2 else True
+    assert (whole[1:] | whole[:-1]).all()
 
 
 def test_repeated_passages_go(spark):
@@ -237,9 +259,11 @@ def test_repeated_passages_go(spark):
             lines.insert(rnd.randrange(len(lines) + 1), passage)
         rows.append((i, "".join(lines), "en", "s", 0))
     rows += [(100, rows[1][1], "en", "s", 0), (101, None, None, None, 0), (102, "", "x", "s", 0), (103, "one line", "x", "s", 0), (1, rows[1][1], "en", "again", 0), (None, rows[2][1], "en", "s", 0)]
+    rows += [(104, "Very long. " + "x" * 3_000_000 + ". " + passage, "x", "s", 0)]
     df = spark.createDataFrame(rows, "doc_id long, text string, lang string, print string, seq long").repartition(6)
     got = remove_repeated(df)
     assert got.columns == [*df.columns, "chunks_removed"]
+    assert remove_repeated(got).columns == got.columns
     out = got.collect()
     assert sorted(((r.doc_id, r.text) for r in out), key=repr) == brute_lines(rows)
     middle = passage.split(". ")[6]
@@ -264,10 +288,7 @@ def test_near_documents(spark):
     near = lambda i, j: (not sets[i] and not sets[j]) or len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])
     part = brute_components(list(range(len(rows))), near)
     want = [(rows[i][0], least([rows[j][0] for j in range(len(rows)) if part[j] == part[i]])) for i in range(len(rows))]
-    # no group holds what isn't linked, and nearly all that is linked is found
-    right = dict(zip([r[0] for r in rows], part))
-    assert all(right[d] == right[c] for d, c in got)
-    assert len(set(got) - set(want)) <= 3
+    assert got == sorted(want, key=repr)
     kept = sorted(r.doc_id for r in simhash.drop_near_copies(df).collect())
-    assert {d for d, c in want if d == c} <= set(kept) and len(kept) <= len({d for d, c in want if d == c}) + 4
+    assert kept == sorted(d for d, c in want if d == c)
     assert simhash.drop_near_copies(df.limit(0)).count() == 0

@@ -37,6 +37,6 @@ def test_stages_against_brute_force(spark, tmp_path):
     part = brute_components(list(range(len(second))), lambda i, j: len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]))
     want = {min(second[j][0] for j in range(len(second)) if part[j] == p) for p in part}
     kept = {r.doc_id for r in seen[2]}
-    assert want <= kept and len(kept - want) <= 2
+    assert kept == want
     assert {r.doc_id for r in seen[3]} == kept
     assert {(r.doc_id, r.piece, r.length) for r in seen[3]} == {(r.doc_id, r.piece, r.length) for r in corpus_pipeline.run(spark, str(tmp_path)).collect()}
