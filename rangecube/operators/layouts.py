@@ -88,7 +88,8 @@ def build_overlay(prefix: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) ->
     """face, y1..yn, v, cnt. Face 0 is a box's anchor value: all that precedes a cell
     of the box but lies outside. Face j holds by how much that grows with the other
     coordinates: cells before the box on axis j, within it on the axes ahead of j, and
-    free on those behind. Entries at the anchor's offset are zero and not stored."""
+    free on those behind. Entries at the anchor's offset are zero and not stored, nor are
+    those with nothing before the box: the first box's anchor, a first box's face."""
     names = [f"y{i + 1}" for i in range(spec.n)]
     cells = prefix.select(*spec.axes)
     start = [F.col(x) - F.col(x) % b for x, b in zip(spec.axes, boxes)]
@@ -107,9 +108,10 @@ def build_overlay(prefix: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) ->
     own = [F.col(x) for x in spec.axes]
     minus = lambda a: F.transform(a, lambda r: r.withField("w", -r["w"]))
     anchor_row = reduce(lambda a, b: a & b, [F.col(x) % b == 0 for x, b in zip(spec.axes, boxes)])
-    parts = [cells.where(anchor_row).select(F.lit(0).alias("face"), *[F.col(x).alias(y) for x, y in zip(spec.axes, names)], F.explode(F.concat(*[region(j, start) for j in range(spec.n)])).alias("r"))]
+    behind = reduce(lambda a, b: a | b, [F.col(x) > 0 for x in spec.axes])
+    parts = [cells.where(anchor_row & behind).select(F.lit(0).alias("face"), *[F.col(x).alias(y) for x, y in zip(spec.axes, names)], F.explode(F.concat(*[region(j, start) for j in range(spec.n)])).alias("r"))]
     for j in range(spec.n):
-        on_face = cells.where((F.col(spec.axes[j]) % boxes[j] == 0) & ~anchor_row)
+        on_face = cells.where((F.col(spec.axes[j]) % boxes[j] == 0) & (F.col(spec.axes[j]) > 0) & ~anchor_row)
         reads = F.concat(region(j, own), minus(region(j, start)))
         parts.append(on_face.select(F.lit(j + 1).alias("face"), *[F.col(x).alias(y) for x, y in zip(spec.axes, names)], F.explode(reads).alias("r")))
     reads = reduce(DataFrame.unionByName, parts).select("face", *names, "r.*")

@@ -101,6 +101,20 @@ def band_costs(spec: CubeSpec) -> dict:
     return {"space": spec.cells, "e_query": e_query, "w_query": m * math.prod(min(2, d) for d in spec.sizes), "e_update": Fraction(total, spec.cells), "w_update": worst}
 
 
+def rect_update_count(spec: CubeSpec, u) -> int:
+    """Cells that a change of u touches: per level those between u and the end of its
+    block whose parent precedes u, and u itself if it is a root."""
+    n = int(all(x % s[spec.height - 1] == 0 for x, s in zip(u, spec.strides)))
+    for k in range(1, spec.height):
+        cells, is_anchor = 1, True
+        for d, s, x in zip(spec.sizes, spec.strides, u):
+            end = min(x - x % s[k] + s[k], d)
+            cells *= max(0, _ceil(end, s[k - 1]) - _ceil(x, s[k - 1]))
+            is_anchor = is_anchor and x % s[k] == 0
+        n += cells - is_anchor
+    return n
+
+
 @lru_cache(maxsize=None)
 def _rect_axis(d: int, b: int) -> tuple[int, int]:
     """Ends that all intervals of an axis give with blocks of b, and the most of one."""
@@ -109,7 +123,7 @@ def _rect_axis(d: int, b: int) -> tuple[int, int]:
 
 
 def rect_costs(spec: CubeSpec) -> dict:
-    """Height 2 in closed form; taller ones only for updates."""
+    """Queries of height 2 in closed form, None for taller ones; changes of any."""
     e_query = w_query = None
     if spec.height <= 2:
         e_query, w_query = Fraction(1), 1
@@ -119,61 +133,89 @@ def rect_costs(spec: CubeSpec) -> dict:
             hits, most = _rect_axis(d, b)
             e_query *= Fraction(hits, boxes)
             w_query *= most
-    total = _ceil(spec.cells, 1) and math.prod(_ceil(d, s[spec.height - 1]) for d, s in zip(spec.sizes, spec.strides))
-    worst = 0
+    total = math.prod(_ceil(d, s[spec.height - 1]) for d, s in zip(spec.sizes, spec.strides))
     for k in range(1, spec.height):
         # cells c of multiples of s[k-1] in a block less the anchor, changes u between
         pairs = at_anchor = 1
         for d, s in zip(spec.sizes, spec.strides):
-            pairs *= sum(c - c % s[k] < c + 1 and c % s[k] + 1 for c in range(0, d, s[k - 1]))
+            pairs *= sum(c % s[k] + 1 for c in range(0, d, s[k - 1]))
             at_anchor *= _ceil(d, s[k])
         total += pairs - at_anchor
-        worst = max(worst, math.prod(min(s[k], d) for d, s in zip(spec.sizes, spec.strides)))
-    if spec.height == 2:
-        w_update = math.prod(min(s[1], d) for d, s in zip(spec.sizes, spec.strides))
-    else:
-        w_update = 1 if spec.height == 1 else None
+    # the worst change lies in the first top block: at 0, or just behind a stride
+    places = [sorted({0, *(x + 1 for x in s[:-1] if x + 1 < d)}) for d, s in zip(spec.sizes, spec.strides)]
+    w_update = max(rect_update_count(spec, u) for u in itertools.product(*places))
     return {"space": spec.cells, "e_query": e_query, "w_query": w_query, "e_update": Fraction(total, spec.cells), "w_update": w_update}
 
 
-def blocked_costs(sizes: tuple[int, ...], boxes: tuple[int, ...]) -> dict:
-    """Boxes that divide the sizes. One box of everything is the prefix grid."""
-    n, cells = len(sizes), math.prod(sizes)
-    if all(b >= d for b, d in zip(boxes, sizes)):
-        return prefix_costs(CubeSpec(tuple(sizes)))
-    others = [math.prod(boxes[i] for i in range(n) if i != j) for j in range(n)]
-    count = math.prod(d // b for d, b in zip(sizes, boxes))
-    e_query = math.prod(_ends(d) for d in sizes) * (2 + sum(1 - Fraction(1, o) for o in others))
-    total = 0
-    starts = [range(0, d, b) for d, b in zip(sizes, boxes)]
-    sum_start = [sum(s) for s in starts]
-    sum_plus = [sum(a + 1 for a in s) for s in starts]
-    sum_in = [sum(a + 1 + o for a in s for o in range(b)) for s, b in zip(starts, boxes)]
-    for j in range(n):
-        anchor = math.prod([len(starts[i]) if i < j else sum_start[i] if i == j else sum_plus[i] for i in range(n)])
-        face = math.prod([(len(starts[i]) * boxes[i] * (boxes[i] + 1) // 2) if i < j else sum_start[i] if i == j else sum_in[i] for i in range(n)])
-        total += anchor + face - anchor * others[j]  # a face entry lacks what the anchor holds
-    e_update = math.prod(Fraction(b + 1, 2) for b in boxes) + Fraction(total, cells)
-    return {"space": cells + count * (1 + sum(o - 1 for o in others)), "e_query": e_query, "w_query": (n + 2) * 2**n, "e_update": e_update, "w_update": None}
+def blocked_update_count(sizes, boxes, u) -> int:
+    """Local cells, anchors and face entries that a change of u touches."""
+    rest = [min(x - x % b + b, d) - x for d, b, x in zip(sizes, boxes, u)]
+    later = [[a for a in range(0, d, b) if a >= x] for d, b, x in zip(sizes, boxes, u)]
+    at_start = [x % b == 0 for b, x in zip(boxes, u)]
+    n = math.prod(rest) + math.prod(map(len, later)) - all(at_start)
+    for j, (d, b, x) in enumerate(zip(sizes, boxes, u)):
+        face = less = sum(a > x for a in range(0, d, b))
+        for i, y in enumerate(u):
+            if i != j:
+                box = [min(a + boxes[i], sizes[i]) - a for a in later[i]]
+                face *= rest[i] if i < j else sizes[i] - y
+                less *= (at_start[i] and box[0]) if i < j else sum(box)
+        n += face - less
+    return n
 
 
-def min_cell(cls: str, sizes, boxes) -> int:
-    """Cells to keep in memory so that a query reads at most 2**n others."""
+def blocked_costs(sizes: tuple[int, ...], boxes: tuple[int, ...], zeros: bool = False) -> dict:
+    """Boxes of any sizes. Anchors and faces that are always zero, those with nothing
+    before the box on their axis, are neither stored nor read, unless `zeros`. One box
+    of everything is the prefix grid."""
+    n, cells, boxes = len(sizes), math.prod(sizes), tuple(min(b, d) for b, d in zip(boxes, sizes))
+    starts = [range(0, d, b) for d, b in zip(sizes, boxes)]
+    first = [Fraction(0) if zeros else Fraction(b, d) for d, b in zip(sizes, boxes)]
+    on = [Fraction(len(s), d) for d, s in zip(sizes, starts)]
+    if boxes == tuple(sizes):
+        return prefix_costs(CubeSpec(tuple(sizes)))
+    reads = 2 - math.prod(first) + sum((1 - first[j]) * (1 - math.prod(on[i] for i in range(n) if i != j)) for j in range(n))
+    box = [[min(a + b, d) - a for a in s] for s, b, d in zip(starts, boxes, sizes)]
+    rest = [sum(x * (x + 1) // 2 for x in y) for y in box]
+    le = [sum(a + 1 for a in s) for s in starts]
+    total = math.prod(rest) + math.prod(le) - math.prod(map(len, starts))
+    for j in range(n):
+        face = less = sum(starts[j])
+        for i, d in enumerate(sizes):
+            if i != j:
+                face *= rest[i] if i < j else d * (d + 1) // 2
+                less *= d if i < j else sum((a + 1) * x for a, x in zip(starts[i], box[i]))
+        total += face - less
+    worst = max(blocked_update_count(sizes, boxes, u) for u in itertools.product(*[sorted({0, min(1, d - 1)}) for d in sizes]))
+    most = (n + 2) * math.prod(min(2, d) for d in sizes)  # a bound: reached where boxes have two places off their start
+    return {"space": cells + min_cell("blocked", sizes, boxes, zeros), "e_query": math.prod(_ends(d) for d in sizes) * reads, "w_query": most, "e_update": Fraction(total, cells), "w_update": worst}
+
+
+def min_cell(cls: str, sizes, boxes, zeros: bool = False) -> int:
+    """Cells to keep in memory so that a query reads at most 2**n others. Overlays have
+    no entries that are always zero, unless `zeros`."""
+    n, r = len(sizes), [_ceil(d, b) for d, b in zip(sizes, boxes)]
     if cls == "blocked":
-        n = len(sizes)
-        count = math.prod(_ceil(d, b) for d, b in zip(sizes, boxes))
-        return count * (1 + sum(math.prod(boxes[i] for i in range(n) if i != j) - 1 for j in range(n)))
+        faces = sum((r[j] - (not zeros)) * (math.prod(sizes[i] for i in range(n) if i != j) - math.prod(r[i] for i in range(n) if i != j)) for j in range(n))
+        return math.prod(r) - (not zeros) + faces
     if cls == "rect":
-        return math.prod(_ceil(d, b) for d, b in zip(sizes, boxes)) * (math.prod(boxes) - math.prod(b - 1 for b in boxes))
-    return math.prod(_ceil(d, b) for d, b in zip(sizes, boxes))
+        return math.prod(sizes) - math.prod(d - x for d, x in zip(sizes, r))
+    return math.prod(r)
+
+
+def megabytes(cells: float) -> float:
+    """Memory of cells of four bytes."""
+    return 4 * cells / 2**20
 
 
 def b_update(cls: str, sizes, boxes) -> Fraction:
     """Expected cells outside the buffer that a change touches, height-2 designs."""
-    if cls == "blocked":
-        return math.prod(Fraction(b + 1, 2) for b in boxes)
-    if cls == "rect":
-        return math.prod(Fraction(b - 1, 2) for b in boxes)
+    if cls in ("blocked", "rect"):  # what lies behind the change in its box, or of that what isn't an end
+        out = Fraction(1)
+        for d, b in zip(sizes, boxes):
+            ends = [min(u - u % b + b, d) - (cls == "rect") for u in range(d)]
+            out *= Fraction(sum(max(0, e - u) for u, e in zip(range(d), ends)), d)
+        return out
     # the leaves whose parent the change doesn't precede
     spec = CubeSpec(tuple(sizes), tuple((b,) for b in boxes))
     roots = math.prod(sum(v + 1 for v in range(0, d, b)) for d, b in zip(sizes, boxes))

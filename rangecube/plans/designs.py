@@ -154,5 +154,10 @@ def choose_design(df: DataFrame, most_update: float) -> DataFrame:
     return df.where(F.col("e_update") <= most_update).orderBy("e_query", "e_update", "cls", "design").limit(1)
 
 
-def log2(d: int) -> int:
-    return int(math.log2(d))
+def knee(df: DataFrame, x: str, y: str) -> DataFrame:
+    """Of each class's graph the point farthest under the line between its ends, where
+    both costs are taken by their logarithms and from 0 to 1."""
+    w = Window.partitionBy("cls")
+    part = lambda c: (F.log(c) - F.min(F.log(c)).over(w)) / (F.max(F.log(c)).over(w) - F.min(F.log(c)).over(w))
+    scored = df.withColumn("__s", F.round(part(x) + part(y), 9))
+    return scored.withColumn("__p", F.row_number().over(w.orderBy("__s", "design"))).where("__p = 1").drop("__s", "__p")

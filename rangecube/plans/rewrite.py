@@ -100,13 +100,17 @@ def bag(reads: DataFrame, spec: CubeSpec) -> DataFrame:
 
 
 def blocked_reads(queries: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> tuple[DataFrame, DataFrame]:
-    """Local reads, and overlay reads (face, y1..yn): the anchor and the faces on which
-    the cell isn't at the anchor's place."""
+    """Local reads, and overlay reads (face, y1..yn): the anchor unless the box is the
+    first, and the faces with something before the box on which the cell isn't at the
+    anchor's place."""
     at = corners(queries, spec)
-    start = [F.col(x) - F.col(x) % b for x, b in zip(spec.axes, boxes)]
-    rows = [F.struct(F.lit(0).alias("face"), *[s.cast("int").alias(f"y{i + 1}") for i, s in enumerate(start)])]
+    x = [F.col(c) for c in spec.axes]
+    start = [(c - c % b).cast("int") for c, b in zip(x, boxes)]
+    off = [c % b != 0 for c, b in zip(x, boxes)]
+    either = lambda conds: reduce(lambda a, b: a | b, conds, F.lit(False))
+    row = lambda face, ys: F.struct(F.lit(face).alias("face"), *[y.cast("int").alias(f"y{i + 1}") for i, y in enumerate(ys)])
+    rows = [F.when(either(s > 0 for s in start), row(0, start))]
     for j in range(spec.n):
-        rows.append(F.struct(F.lit(j + 1).alias("face"), *[(start[i] if i == j else F.col(x)).cast("int").alias(f"y{i + 1}") for i, x in enumerate(spec.axes)]))
-    off = lambda r: reduce(lambda a, b: a | b, [r[f"y{i + 1}"] % b != 0 for i, b in enumerate(boxes)])
-    faces = F.filter(F.array(*rows), lambda r: (r["face"] == 0) | off(r))
-    return at, at.select("qid", F.explode(faces).alias("f"), "w").select("qid", "f.*", "w")
+        here = (start[j] > 0) & either(o for i, o in enumerate(off) if i != j)
+        rows.append(F.when(here, row(j + 1, [start[i] if i == j else x[i] for i in range(spec.n)])))
+    return at, at.select("qid", F.explode(F.array_compact(F.array(*rows))).alias("f"), "w").select("qid", "f.*", "w")

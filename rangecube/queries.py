@@ -11,7 +11,6 @@ from .functions.decompose import block_of, chain_of, digits, level_of, parent_of
 from .operators import layouts as L
 from .operators import query as Q
 from .operators import update as U
-from .plans import designs as D
 from .plans import costs
 from .plans.rewrite import bag, corners
 from .sources.cubes import CATALOGUE, box_queries, box_sql, facts, literal_grid
@@ -150,9 +149,9 @@ def _overlay_sql(grid: str, spec: CubeSpec, boxes) -> str:
     anchor = " AND ".join(f"c.{x} % {b} = 0" for x, b in zip(spec.axes, boxes))
     total = lambda cond, less: ", ".join(f"CAST(coalesce(sum(CASE WHEN {cond} THEN b.{c} ELSE 0 END) - sum(CASE WHEN {less} THEN b.{c} ELSE 0 END), 0) AS BIGINT) AS {c}" for c in ("v", "cnt"))
     outside = " OR ".join(f"({region(j, start)})" for j in range(n))
-    parts.append(f"SELECT 0 AS face, {ys}, {total(outside, 'FALSE')} FROM g c, g b WHERE {anchor} GROUP BY {grouped}")
+    parts.append(f"SELECT 0 AS face, {ys}, {total(outside, 'FALSE')} FROM g c, g b WHERE {anchor} AND {' + '.join(own)} > 0 GROUP BY {grouped}")
     for j in range(n):
-        parts.append(f"SELECT {j + 1} AS face, {ys}, {total(region(j, own), region(j, start))} FROM g c, g b WHERE c.{spec.axes[j]} % {boxes[j]} = 0 AND NOT ({anchor}) GROUP BY {grouped}")
+        parts.append(f"SELECT {j + 1} AS face, {ys}, {total(region(j, own), region(j, start))} FROM g c, g b WHERE c.{spec.axes[j]} % {boxes[j]} = 0 AND c.{spec.axes[j]} > 0 AND NOT ({anchor}) GROUP BY {grouped}")
     return f"WITH g AS ({grid}) " + " UNION ALL ".join(parts)
 
 
@@ -381,19 +380,6 @@ _add(
     lambda s, d: U.affected_band(_changes(s), K1_TALL).groupBy("qid").agg(F.count("*").alias("cells")),
     f"SELECT qid, count(*) AS cells FROM ({ORACLES['affected_band']}) GROUP BY qid",
 )
-for _cls in ("blocked", "rect", "band"):
-    _add(f"designs_{_cls}", lambda s, d, c=_cls: D.designs(s, c, 2, 128))
-
-
-def _all_designs(s: SparkSession, n: int, d: int) -> DataFrame:
-    return D.designs(s, "blocked", n, d).unionByName(D.designs(s, "rect", n, d)).unionByName(D.designs(s, "band", n, d))
-
-
-_add("pareto_expected", lambda s, d: D.pareto(_all_designs(s, 4, 128), "e_query", "e_update"))
-_add("pareto_worst", lambda s, d: D.pareto(D.worst_designs(s, 4, 128), "w_query", "w_update"))
-# buffers take bands with blocks of every size
-_add("pareto_memory", lambda s, d: D.pareto(D.designs(s, "blocked", 4, 128).unionByName(D.designs(s, "rect", 4, 128)).unionByName(D.designs(s, "band", 4, 128, lists=D.block_lists(128))), "min_cell", "b_update"))
-_add("choose_design", lambda s, d: D.choose_design(_all_designs(s, 3, 128), 20_000.0))
 _add(
     "prefix_layers",
     lambda s, d: s.createDataFrame([(k, costs.prefix_layers(2, 128, k)[0], float(costs.prefix_layers(2, 128, k)[1])) for k in range(1, 129)], "k int, cells long, touched double"),

@@ -171,7 +171,7 @@ _add(
     "UNION ALL SELECT b1, b2, count(*) FROM o, c u WHERE o.c1 = s1 AND o.c2 = s2 AND u.c1 <= s1 AND u.c2 <= s2 AND NOT (u.c1 = s1 AND u.c2 = s2) GROUP BY b1, b2 "
     "UNION ALL SELECT b1, b2, count(*) FROM o, c u WHERE o.c1 = s1 AND o.c2 > s2 AND u.c1 < s1 AND u.c2 > s2 AND u.c2 <= o.c2 GROUP BY b1, b2 "
     "UNION ALL SELECT b1, b2, count(*) FROM o, c u WHERE o.c2 = s2 AND o.c1 > s1 AND u.c2 < s2 AND u.c1 > s1 AND u.c1 <= o.c1 GROUP BY b1, b2) "
-    "SELECT CAST(q.b1 AS INT) AS b1, CAST(q.b2 AS INT) AS b2, e_query, e_update FROM (SELECT b1, b2, round(sum(CAST(2 + CAST(c1 <> s1 AS INT) + CAST(c2 <> s2 AS INT) AS DOUBLE)) / 64 * (16.0 / 9) * (16.0 / 9), 6) AS e_query FROM o GROUP BY b1, b2) q "
+    "SELECT CAST(q.b1 AS INT) AS b1, CAST(q.b2 AS INT) AS b2, e_query, e_update FROM (SELECT b1, b2, round(sum(CAST(1 + CAST(s1 + s2 > 0 AS INT) + CAST(s2 > 0 AND c1 <> s1 AS INT) + CAST(s1 > 0 AND c2 <> s2 AS INT) AS DOUBLE)) / 64 * (16.0 / 9) * (16.0 / 9), 6) AS e_query FROM o GROUP BY b1, b2) q "
     "JOIN (SELECT b1, b2, round(CAST(sum(k) AS DOUBLE) / 64, 6) AS e_update FROM t GROUP BY b1, b2) w USING (b1, b2)",
 )
 
