@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..spec import CubeSpec
@@ -79,3 +79,14 @@ def reach_of(spec: CubeSpec, cols=None) -> list[Column]:
 def block_of(spec: CubeSpec, k: int, cols=None) -> list[Column]:
     """Number of the rank-k block along each axis."""
     return [F.floor(x / F.lit(s[k - 1])).cast("int") for x, s in zip(_cols(spec, cols), spec.strides)]
+
+
+def children(cells: DataFrame, spec: CubeSpec) -> DataFrame:
+    """p1..pn, x1..xn: each cell that isn't a root under its parent."""
+    p = [f"p{i + 1}" for i in range(spec.n)]
+    return cells.select(*[c.alias(y) for c, y in zip(parent_of(spec), p)], *spec.axes).where(F.col("p1").isNotNull())
+
+
+def members(cells: DataFrame, spec: CubeSpec, k: int) -> DataFrame:
+    """b1..bn, x1..xn: each cell under the number of its rank-k block."""
+    return cells.select(*[c.alias(f"b{i + 1}") for i, c in enumerate(block_of(spec, k))], *spec.axes)

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.decompose import level_of
 from ..plans import costs
+from ..plans.rewrite import blocked_reads
 from ..spec import CubeSpec
 from .query import combine, reads_of
 from .update import _added, affected
@@ -21,7 +22,7 @@ BROADCAST_CELLS = 2_000_000
 def buffer_plan(layout: str, spec: CubeSpec, layers: int = 0) -> Column:
     """Whether a cell belongs to the buffer. Bands: cells that aren't leaves.
     Rectangles: the far faces of the rank-2 blocks. Prefix: the outermost layers, by
-    the largest coordinate."""
+    the largest coordinate. The blocked layout holds its overlay, a table of its own."""
     xs = [F.col(x) for x in spec.axes]
     if layout == "band":
         return level_of(spec) > 1
@@ -67,3 +68,16 @@ def update_buffered(layout: str, hot: DataFrame, cold: DataFrame, deltas: DataFr
 def flush(hot: DataFrame, cold: DataFrame) -> DataFrame:
     """The whole layout again, the buffer written back."""
     return cold.unionByName(hot)
+
+
+def range_sum_buffered_blocked(local: DataFrame, overlay: DataFrame, queries: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> DataFrame:
+    """The blocked layout with its whole overlay held: unbuffered are the local reads, at
+    most 2 ** n."""
+    at, faces = blocked_reads(queries, spec, boxes)
+    hot = F.broadcast(overlay) if costs.min_cell("blocked", spec.sizes, boxes) <= BROADCAST_CELLS else overlay
+    ys = [f"y{i + 1}" for i in range(spec.n)]
+    a = at.join(local, spec.axes).select("qid", "w", "v", "cnt", F.lit(1).alias("cold"))
+    b = faces.join(hot, ["face", *ys]).select("qid", "w", "v", "cnt", F.lit(0).alias("cold"))
+    parts = a.unionByName(b)
+    far = parts.groupBy("qid").agg(F.sum("cold").alias("unbuffered"))
+    return combine(parts, queries).join(far, "qid", "left").withColumn("unbuffered", F.coalesce("unbuffered", F.lit(0)))

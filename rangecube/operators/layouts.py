@@ -68,8 +68,44 @@ def tiled_scan(df: DataFrame, spec: CubeSpec, tile: int = 4096) -> DataFrame:
     return df
 
 
-def build_prefix(dense: DataFrame, spec: CubeSpec, how: str = "axis_scan", tile: int = 4096) -> DataFrame:
-    return tiled_scan(dense, spec, tile) if how == "tiled_scan" or spec.n == 1 else _scan(dense, spec, spec.sizes)
+#: A longer axis is scanned by tiles, so that no task holds a whole line of cells.
+LONG_AXIS = 1 << 20
+
+
+def build_prefix(dense: DataFrame, spec: CubeSpec, how: str = "auto", tile: int = 4096) -> DataFrame:
+    """how="axis_scan" takes a line of cells in one task, "tiled_scan" a tile of it;
+    "auto" tiles where an axis is long or lines are few."""
+    lines = spec.cells // max(spec.sizes)
+    if how == "auto":
+        how = "tiled_scan" if max(spec.sizes) > LONG_AXIS or lines < 8 and max(spec.sizes) > tile or spec.n == 1 else "axis_scan"
+    return tiled_scan(dense, spec, tile) if how == "tiled_scan" else _scan(dense, spec, spec.sizes)
+
+
+def occupied(base: DataFrame, axis: str) -> DataFrame:
+    """The values of an axis that hold facts, numbered in order. Values are counted by
+    blocks first, so that no task numbers them all."""
+    values = base.select(axis).distinct().withColumn("block", F.floor(F.col(axis) / 4096))
+    sizes = values.groupBy("block").agg(F.count("*").alias("k"))
+    ahead = sizes.select("block", F.coalesce(F.sum("k").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    place = F.row_number().over(Window.partitionBy("block").orderBy(axis)) - 1
+    return values.join(ahead, "block").select(axis, (place + F.col("before")).cast("int").alias(f"{axis}_at"))
+
+
+def sparse_prefix(base: DataFrame, spec: CubeSpec) -> DataFrame:
+    """The prefix grid over the coordinates that hold facts, for cubes with far fewer of
+    these than cells: axes are compressed, scanned and written in their own values."""
+    names, sizes, cells = {}, [], base
+    for x in spec.axes:
+        names[x] = occupied(base, x)
+        sizes.append(names[x].count())
+        cells = cells.join(names[x], x)
+    small = CubeSpec(tuple(max(1, z) for z in sizes))
+    packed = cells.select(*[F.col(f"{x}_at").alias(x) for x in spec.axes], "v", "cnt")
+    out = build_prefix(densify(packed, small), small)
+    for x in spec.axes:
+        back = names[x].select(F.col(x).alias("__x"), F.col(f"{x}_at").alias(x))
+        out = out.join(back, x).drop(x).withColumnRenamed("__x", x)
+    return out.select(*spec.axes, "v", "cnt")
 
 
 def build_local(dense: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> DataFrame:
@@ -120,6 +156,17 @@ def build_overlay(prefix: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) ->
     return got.groupBy("face", *names).agg(total("v"), total("cnt"))
 
 
+def build_border(prefix: DataFrame, local: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> DataFrame:
+    """The other overlay: for every cell at the start of its box on some axis, what
+    precedes it outside the box. A query adds and subtracts up to 2 ** n - 1 of these;
+    cells of the first box hold nothing and aren't stored."""
+    some = lambda conds: reduce(lambda a, b: a | b, conds)
+    on = some([F.col(x) % b == 0 for x, b in zip(spec.axes, boxes)]) & some([F.col(x) >= b for x, b in zip(spec.axes, boxes)])
+    inner = local.where(on).select(*spec.axes, F.col("v").alias("lv"), F.col("cnt").alias("lc"))
+    less = lambda a, b: (F.col(a) - F.col(b)).cast("bigint").alias(a)
+    return prefix.where(on).join(inner, spec.axes).select(*spec.axes, less("v", "lv"), less("cnt", "lc"))
+
+
 def build_rect(dense: DataFrame, spec: CubeSpec) -> DataFrame:
     """A root holds its own value, another cell the sum from its parent to itself."""
     level = level_of(spec)

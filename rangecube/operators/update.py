@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.decompose import anchor, level_of
+from ..plans import costs
 from ..spec import CubeSpec
 from .layouts import build, densify
 
@@ -141,17 +142,36 @@ def affected(layout: str, updates: DataFrame, spec: CubeSpec) -> DataFrame:
     return {"prefix": affected_prefix, "rect": affected_rect, "band": affected_band}[layout](updates, spec)
 
 
-def facts_to_deltas(new: DataFrame, old: DataFrame | None, spec: CubeSpec) -> DataFrame:
-    """u1..un, delta, dcnt: one row for each cell whose total changes."""
-    rows = new.select(*[F.col(x).alias(c) for c, x in zip(us(spec), spec.axes)], F.col("v").alias("delta"), F.lit(1).alias("one"))
-    if old is not None:
-        rows = rows.unionByName(old.select(*[F.col(x).alias(c) for c, x in zip(us(spec), spec.axes)], (-F.col("v")).alias("delta"), F.lit(-1).alias("one")))
-    return rows.groupBy(*us(spec)).agg(F.sum("delta").cast("bigint").alias("delta"), F.sum("one").cast("bigint").alias("dcnt"))
+def facts_to_deltas(new: DataFrame | None, old: DataFrame | None, spec: CubeSpec) -> DataFrame:
+    """u1..un, delta, dcnt: one row for each cell whose total changes, from facts that
+    come and facts that go. Facts off the grid or without a coordinate are left out and a
+    null measure counts as zero, as in `build_base`."""
+    parts = []
+    for facts, sign in ((new, 1), (old, -1)):
+        if facts is not None:
+            on = reduce(lambda a, b: a & b, [F.col(x).between(0, d - 1) for x, d in zip(spec.axes, spec.sizes)])
+            parts.append(facts.where(on).select(*[F.col(x).alias(c) for c, x in zip(us(spec), spec.axes)], (F.lit(sign) * F.coalesce(F.col("v"), F.lit(0))).alias("delta"), F.lit(sign).alias("one")))
+    rows = reduce(DataFrame.unionByName, parts)
+    return rows.groupBy(*us(spec)).agg(F.sum("delta").cast("bigint").alias("delta"), F.sum("one").cast("bigint").alias("dcnt")).where("delta <> 0 or dcnt <> 0")
+
+
+def expected_touched(layout: str, spec: CubeSpec) -> float:
+    """Cells that a change touches on the average."""
+    of = {"base": costs.base_costs, "prefix": costs.prefix_costs, "rect": costs.rect_costs, "band": costs.band_costs}[layout]
+    return float(of(spec)["e_update"])
 
 
-def apply_updates(layout: str, cube: DataFrame, deltas: DataFrame, spec: CubeSpec, how: str = "cells") -> DataFrame:
+def choose_way(layout: str, spec: CubeSpec, changes: int) -> str:
+    """Cells for few changes, the delta grid once they touch more than the grid has."""
+    return "cells" if expected_touched(layout, spec) * changes < spec.cells else "delta_cube"
+
+
+def apply_updates(layout: str, cube: DataFrame, deltas: DataFrame, spec: CubeSpec, how: str = "auto") -> DataFrame:
     """how="cells" adds each change to the cells it touches; "delta_cube" builds the
-    layout of the changes and adds the two grids, as every layout is linear."""
+    layout of the changes and adds the two grids, as every layout is linear; "auto"
+    counts the changes and takes what is expected to touch less."""
+    if how == "auto":
+        how = choose_way(layout, spec, deltas.count())
     if how == "cells":
         more = affected(layout, deltas, spec).groupBy(*spec.axes).agg(F.sum("delta").alias("dv"), F.sum("dcnt").alias("dc"))
     else:
@@ -159,8 +179,3 @@ def apply_updates(layout: str, cube: DataFrame, deltas: DataFrame, spec: CubeSpe
         more = build(layout, densify(part, spec), spec).withColumnRenamed("v", "dv").withColumnRenamed("cnt", "dc")
     add = lambda a, b: (F.coalesce(F.col(a), F.lit(0)) + F.coalesce(F.col(b), F.lit(0))).cast("bigint").alias(a)
     return cube.join(more, spec.axes, "full").select(*spec.axes, add("v", "dv"), add("cnt", "dc"))
-
-
-def choose(touched: float, batch: int, spec: CubeSpec) -> str:
-    """Cells for few changes, the delta grid once they touch more than the grid has."""
-    return "cells" if touched * batch < spec.cells else "delta_cube"

@@ -114,3 +114,17 @@ def blocked_reads(queries: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) ->
         here = (start[j] > 0) & either(o for i, o in enumerate(off) if i != j)
         rows.append(F.when(here, row(j + 1, [start[i] if i == j else x[i] for i in range(spec.n)])))
     return at, at.select("qid", F.explode(F.array_compact(F.array(*rows))).alias("f"), "w").select("qid", "f.*", "w")
+
+
+def border_reads(queries: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> tuple[DataFrame, DataFrame]:
+    """Local reads, and reads of the border overlay: a cell on the border itself, or the
+    cells with some axes moved to the start of the box, by inclusion and exclusion."""
+    at = corners(queries, spec)
+    x = [F.col(c) for c in spec.axes]
+    start = [(c - c % b).cast("int") for c, b in zip(x, boxes)]
+    on = reduce(lambda a, b: a | b, [c == s for c, s in zip(x, start)])
+    behind = reduce(lambda a, b: a | b, [s > 0 for s in start])
+    row = lambda ys, w: F.struct(*[y.alias(n) for y, n in zip(ys, spec.axes)], F.lit(w).alias("s"))
+    moved = [row([s if m >> i & 1 else c for i, (c, s) in enumerate(zip(x, start))], 1 if m.bit_count() % 2 else -1) for m in range(1, 2**spec.n)]
+    rows = F.when(~behind, F.array().cast(f"array<struct<{','.join(f'{n}:int' for n in spec.axes)},s:int>>")).when(on, F.array(row(x, 1))).otherwise(F.array(*moved))
+    return at, at.select("qid", F.explode(rows).alias("f"), "w").select("qid", *[f"f.{n}" for n in spec.axes], (F.col("w") * F.col("f.s")).alias("w"))

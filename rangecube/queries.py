@@ -245,7 +245,7 @@ for _layout in ("rect", "band"):
     _add(f"range_sum_{_layout}_h3_k1", _answers(_layout, "k1", K1_TALL), _box_total_sql("k1"))
 _add("range_sum_band_cancelled_k1", _answers("band", "k1", K1_TALL, cancel_shared=True), _box_total_sql("k1"))
 _add("range_sum_blocked_k1", _blocked, _box_total_sql("k1"))
-for _k in ("k2", "k3", "k4", "k5", "k6", "k7", "k8", "k9", "k10", "k11", "k12"):
+for _k in [k for k in CATALOGUE if k != "k1"]:
     _add(f"range_sum_band_{_k}", _answers("band", _k), _box_total_sql(_k))
 
 
