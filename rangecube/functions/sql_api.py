@@ -7,6 +7,7 @@ import json
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import udtf
 
+from ..operators.layouts import band_to_prefix
 from ..spec import CubeSpec
 
 
@@ -42,5 +43,11 @@ def register_sql(spark: SparkSession) -> None:
     spark.udtf.register("range_reads", udtf(_RangeReads, returnType="at array<int>, w int"))
 
 
-def register_cube(name: str, cells: DataFrame) -> None:
+def register_cube(name: str, cells: DataFrame, spec: CubeSpec | None = None, layout: str = "band") -> None:
+    """Views for SQL: `<name>_cells`, and with a spec `<name>_prefix_at`, which gives the
+    total of all that precedes each cell: the chain's sum of a band layout, the cell
+    itself of a prefix layout."""
     cells.createOrReplaceTempView(f"{name}_cells")
+    if spec is not None:
+        prefix = band_to_prefix(cells, spec) if layout == "band" else cells
+        prefix.select(*spec.axes, "v", "cnt").createOrReplaceTempView(f"{name}_prefix_at")
