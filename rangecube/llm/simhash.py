@@ -69,6 +69,18 @@ def word_fingerprint(text: str) -> int:
     return int.from_bytes(np.packbits(2 * ones > len(h), bitorder="little").tobytes(), "little")
 
 
+#: Counters of a text's shingles by their hash, two bytes each.
+COUNTERS = 128
+
+
+def counters_of(text: str, k: int) -> bytes:
+    """How many shingles of the set fall on each counter: two sets have no more in common
+    than the sum of the lesser counters. Counters too small for a text are all full,
+    which excludes nothing."""
+    n = np.bincount((tokens_of(text, k) & np.uint64(COUNTERS - 1)).astype(np.int64), minlength=COUNTERS)
+    return (n if n.max() < 0xFFFF else np.full(COUNTERS, 0xFFFF)).astype("<u2").tobytes()
+
+
 def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
@@ -96,6 +108,22 @@ def fingerprints(docs: DataFrame, k: int = 3, keep: tuple[str, ...] = ("doc_id",
     return taken.mapInArrow(_prints(k), f"{schema}, fp bigint")
 
 
+def _word_prints(k: int):
+    """Rows of sha, doc_id and text as sha, doc_id, fingerprint of the words, counters."""
+
+    def run(batches):
+        forget()
+        for b in batches:
+            for i in range(0, b.num_rows, 1000):
+                part = b.slice(i, 1000)
+                texts = part.column(2).to_pylist()
+                prints = pa.array([_signed(word_fingerprint(t)) for t in texts], pa.int64())
+                counts = pa.array([counters_of(t, k) for t in texts], pa.binary())
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), prints, counts], ["sha", "doc_id", "fp", "counters"])
+
+    return run
+
+
 def spanning(prints: np.ndarray, radius: int):
     """Links that connect what is connected by pairs within `radius`, one fewer than
     the fingerprints of each connected part."""
@@ -257,11 +285,11 @@ def tokens_of(text: str, k: int) -> np.ndarray:
 def _prefixes(k: int, similarity: float, common):
     """Rows (token, node, part, size, at) of the first tokens of each text: two sets of
     that similarity share one of these at least, in whatever order all sets are taken.
-    Here common tokens come last."""
+    Here common tokens come last, the most common at the end."""
 
     def run(batches):
         forget()
-        late = None if common is None else np.frombuffer(common.value, np.uint64)
+        late, rank = (np.frombuffer(x, t) for x, t in zip(common.value, (np.uint64, np.int32)))
         for b in batches:
             for i in range(0, b.num_rows, 500):
                 part = b.slice(i, 500)
@@ -270,9 +298,10 @@ def _prefixes(k: int, similarity: float, common):
                     x = tokens_of(text, k)
                     size = len(x)
                     if size:
-                        if late is not None and len(late):
-                            found = late[np.minimum(np.searchsorted(late, x), len(late) - 1)] == x
-                            x = np.concatenate([x[~found], x[found]])
+                        if len(late):
+                            place = np.minimum(np.searchsorted(late, x), len(late) - 1)
+                            found = late[place] == x
+                            x = np.concatenate([x[~found], x[found][np.argsort(rank[place[found]], kind="stable")]])
                         x = x[: size - math.ceil(similarity * size - 1e-9) + 1]
                     else:
                         x = np.zeros(1, np.uint64)
@@ -337,8 +366,31 @@ def _prefix_join(similarity: float):
     return run
 
 
-#: Texts from which common tokens are learned, and how many of these hold one.
-SAMPLE, COMMON = 20_000, 32
+def _tokens(k: int):
+    def run(batches):
+        forget()
+        for b in batches:
+            for i in range(0, b.num_rows, 500):
+                for text in b.slice(i, 500).column(0).to_pylist():
+                    x = tokens_of(text, k).view(np.int64)
+                    if len(x):
+                        yield pa.RecordBatch.from_arrays([pa.array(x)], ["token"])
+
+    return run
+
+
+#: One text in so many tells which tokens are common, and the most that are broadcast.
+SAMPLE, COMMON = 16, 400_000
+
+
+def common_tokens(held: DataFrame, words: int) -> np.ndarray:
+    """Tokens that more than one of the sampled texts holds, in the order in which prefixes
+    take them: those of fewer texts first. Any order gives all pairs, and this one keeps
+    what many texts share out of their prefixes."""
+    some = held.where(F.pmod(F.xxhash64("node"), F.lit(SAMPLE)) == 0).dropDuplicates(["node"]).select("text")
+    seen = some.mapInArrow(_tokens(words), "token bigint").groupBy("token").count().where("count > 1")
+    found = seen.orderBy(F.desc("count")).limit(COMMON).select("token").toArrow()
+    return found.column(0).to_numpy()[::-1].view(np.uint64)
 
 
 def exact_pairs(texts: DataFrame, named: DataFrame, words: int, similarity: float) -> DataFrame:
@@ -348,19 +400,40 @@ def exact_pairs(texts: DataFrame, named: DataFrame, words: int, similarity: floa
     total = named.count()
     names = F.broadcast(named) if total <= BROADCAST_ROWS else named
     held = texts.withColumn("sha", F.unhex(F.sha2("text", 256))).join(names, "sha").select("text", "node", "part")
-    schema = "token bigint, node bigint, part bigint, size int, at int"
-    # which tokens come late is free, so a sample may tell
-    some = held.where(F.pmod(F.xxhash64("node"), F.lit(max(1, total // SAMPLE))) == 0).dropDuplicates(["node"])
-    seen = some.mapInArrow(_prefixes(words, similarity, None), schema).groupBy("token").count().where(F.col("count") > COMMON)
-    late = np.array([r.token for r in seen.orderBy(F.desc("count")).limit(50_000).collect()], np.int64).view(np.uint64)
-    common = spark.sparkContext.broadcast(np.sort(late).tobytes())
+    late = common_tokens(held, words)
+    order = np.argsort(late, kind="stable")
+    common = spark.sparkContext.broadcast((late[order].tobytes(), order.astype(np.int32).tobytes()))
     n = int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
-    rows = held.mapInArrow(_prefixes(words, similarity, common), schema)
+    rows = held.mapInArrow(_prefixes(words, similarity, common), "token bigint, node bigint, part bigint, size int, at int")
     return rows.repartition(n, "token").sortWithinPartitions("token").mapInArrow(_prefix_join(similarity), "a bigint, b bigint").distinct()
 
 
+def _possible(similarity: float):
+    """Pairs whose counters leave room for that similarity."""
+
+    def run(batches):
+        for b in batches:
+            if not b.num_rows:
+                continue
+            p, q = (np.frombuffer(b"".join(b.column(i).to_pylist()), "<u2").reshape(b.num_rows, COUNTERS).astype(np.int64) for i in (2, 3))
+            most, both = np.minimum(p, q).sum(axis=1), p.sum(axis=1) + q.sum(axis=1)
+            keep = (most + 1 >= similarity / (1 + similarity) * both) | (p == 0xFFFF).any(axis=1) | (q == 0xFFFF).any(axis=1)
+            yield b.select(["a", "b"]).filter(pa.array(keep))
+
+    return run
+
+
 def _near(texts: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, similarity: float) -> DataFrame:
-    """The pairs of nodes whose shingles are that similar."""
+    """The pairs of nodes whose shingles are that similar. Counters exclude most of the
+    others before whole sets are made and moved."""
+    counted = nodes.select("node", "counters")
+    pairs = (
+        pairs.join(counted.toDF("a", "p").hint("merge"), "a")
+        .join(counted.toDF("b", "q").hint("merge"), "b")
+        .select("a", "b", "p", "q")
+        .mapInArrow(_possible(similarity), "a bigint, b bigint")
+    )
+    pairs = materialize(pairs, "possible")
     linked = materialize(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "linked")
     shas = linked.join(nodes.select("node", "sha"), "node")
     if linked.count() <= BROADCAST_ROWS:
@@ -374,7 +447,10 @@ def _near(texts: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, simi
         .select("a", "b", "p", "q")
         .mapInArrow(_verified(similarity), "a bigint, b bigint")
     )
-    return materialize(near, "near")
+    near = materialize(near, "near")
+    for done in (pairs, linked, sets):
+        discard(done)
+    return near
 
 
 def near_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, radius: int = 5) -> DataFrame:
@@ -390,9 +466,9 @@ def near_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, rad
     """
     ship(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text_or_empty().alias("text"))
-    rows = fingerprints(texts.withColumn("sha", F.unhex(F.sha2("text", 256))), 0, ("doc_id", "sha"))
+    rows = texts.select(F.unhex(F.sha2("text", 256)).alias("sha"), "doc_id", "text").mapInArrow(_word_prints(words), "sha binary, doc_id bigint, fp bigint, counters binary")
     rows = materialize(rows.withColumn("row", F.monotonically_increasing_id()), "word-fingerprints")
-    nodes = materialize(rows.groupBy("sha").agg(F.min("row").alias("node"), F.min("doc_id").alias("low"), F.first("fp").alias("fp"), F.count("*").alias("n")), "texts")
+    nodes = materialize(rows.groupBy("sha").agg(F.min("row").alias("node"), F.min("doc_id").alias("low"), F.first("fp").alias("fp"), F.first("counters").alias("counters"), F.count("*").alias("n")), "texts")
     prints = materialize(nodes.groupBy("fp").agg(F.min("node").alias("rep"), F.count("*").alias("n")), "distinct-fingerprints")
     links = near_links(prints.select("fp"), radius).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     left, right = prints.select(F.col("fp").alias("a"), F.col("rep").alias("x")), prints.select(F.col("fp").alias("b"), F.col("rep").alias("y"))
