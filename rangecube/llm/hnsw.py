@@ -3,9 +3,10 @@
 Equal vectors are one vertex. Vertices are dealt into shards by hash; each shard
 gets a hierarchy of proximity graphs, and every vertex searches every shard. All
 searches of a block run in step, so numpy does the work of hundreds at once. A beam
-that is full of links is doubled, and so is that of a whole block until an audit of
-some of its searches against brute force passes. Links are decided by the cosine in
-double precision.
+that is full of links is doubled, and so is that of a whole pair of shards until an audit
+of some of its searches against brute force passes. Links are decided by the cosine in
+double precision. What leaves a search is a count of links for each vertex and links
+that connect what all links connect, so the output grows with the vertices.
 """
 
 from __future__ import annotations
@@ -207,43 +208,96 @@ def unit(vectors: np.ndarray) -> np.ndarray:
     return vectors / np.sqrt((vectors * vectors).sum(axis=1, keepdims=True))
 
 
-def links_between(graph: Graph, targets: np.ndarray, queries: np.ndarray, threshold: float, beam: int = BEAM, audited: int = AUDITED, recall: float = RECALL):
-    """Index pairs (query, target) with a cosine of at least `threshold`; both arrays
-    are doubles as given. The beam grows until the audit passes."""
+class Forest:
+    """What is connected by links, kept by a root for each vertex."""
+
+    def __init__(self, n: int):
+        self.up = np.arange(n)
+
+    def root(self, x: np.ndarray) -> np.ndarray:
+        while True:
+            y = self.up[x]
+            if (y == x).all():
+                return x
+            self.up[x] = self.up[y]
+            x = y
+
+    def join(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Join both ends of every link; which links made a difference."""
+        used = np.zeros(len(a), bool)
+        todo = np.arange(len(a))
+        while len(todo):
+            p, q = self.root(a[todo]), self.root(b[todo])
+            apart = p != q
+            todo, p, q = todo[apart], p[apart], q[apart]
+            if not len(todo):
+                break
+            high, low = np.maximum(p, q), np.minimum(p, q)
+            high, first = np.unique(high, return_index=True)  # one link a root and turn
+            self.up[high] = low[first]
+            used[todo[first]] = True
+        return used
+
+
+def links_between(graph: Graph, targets: np.ndarray, queries: np.ndarray, threshold: float, same: bool = False, beam: int = BEAM, audited: int = AUDITED, recall: float = RECALL):
+    """Blocks of index pairs (query, target) with a cosine of at least `threshold`; both
+    arrays are doubles as given. A block has the links of at most BLOCK queries, so what
+    is held at once is bounded by the links of these. With `same`, queries and targets
+    are one table, and each of its links comes once. The beam grows until the audit
+    passes: of searches that have links by brute force, as many as the audit draws, the
+    share of the links that they find, averaged over the searches so that no dense group
+    speaks for the others."""
     tu, qu = unit(targets), unit(queries)
     q32 = qu.astype(np.float32)
     slack = np.float32(threshold - 1e-4)
-    every = max(1, len(queries) // audited)
-    probe = np.arange(0, len(queries), every)
-    truth = (qu[probe] @ tu.T) >= threshold
-    found: dict[int, np.ndarray] = {}
 
-    def run(which: np.ndarray, ef: int) -> None:
+    def search(which: np.ndarray, ef: int):
+        """(rows, ids, links) blocks; beams that are full of links are doubled."""
         while len(which):
             wider = []
             for i in range(0, len(which), BLOCK):
                 part = which[i : i + BLOCK]
                 ids, sims = graph.search(q32[part], ef)
                 full = (sims >= slack).all(1) & (ids >= 0).all(1) & (ef < len(targets))
-                for k, row in enumerate(part):
-                    if not full[k]:
-                        found[int(row)] = ids[k][sims[k] >= slack]
+                r, c = np.nonzero((sims >= slack) & (ids >= 0) & ~full[:, None])
+                a, b = part[r].astype(np.int64), ids[r, c].astype(np.int64)
+                ok = np.concatenate([np.einsum("id,id->i", qu[a[k : k + 50_000]], tu[b[k : k + 50_000]]) for k in range(0, len(a), 50_000)] or [np.empty(0)]) >= threshold
+                yield a[ok], b[ok]
                 wider.append(part[full])
             which, ef = np.concatenate(wider), 2 * ef
 
-    todo = np.arange(len(queries))
-    while True:
-        run(probe, beam)
-        hit = sum(len(found[int(r)][truth[k][found[int(r)]]]) for k, r in enumerate(probe))
-        if hit >= recall * truth.sum() or beam >= len(targets):
+    probe, truth = audit(tu, qu, threshold, same, audited)
+    while len(probe):
+        hit = np.zeros(len(queries), np.int64)
+        for a, b in search(probe, beam):
+            if same:
+                a = a[a != b]
+            hit += np.bincount(a, minlength=len(queries))
+        if np.mean(hit[probe] / truth) >= recall or beam >= len(targets):
             break
         beam *= 2
-    run(np.setdiff1d(todo, probe), beam)
-    a = np.concatenate([np.full(len(found[int(r)]), r) for r in todo]) if len(todo) else np.empty(0, np.int64)
-    b = np.concatenate([found[int(r)] for r in todo]) if len(todo) else np.empty(0, np.int64)
-    a, b = a.astype(np.int64), b.astype(np.int64)
-    ok = np.einsum("id,id->i", qu[a], tu[b]) >= threshold
-    return a[ok], b[ok]
+    for a, b in search(np.arange(len(queries)), beam):
+        if same:  # the search of the lesser end decides
+            a, b = a[a < b], b[a < b]
+        yield a, b
+
+
+def audit(tu: np.ndarray, qu: np.ndarray, threshold: float, same: bool, audited: int) -> tuple[np.ndarray, np.ndarray]:
+    """Up to `audited` queries that have links, spread over all, and how many links each
+    has by brute force. Draws go on, up to 16 times as many, where links are rare."""
+    order = np.argsort((np.arange(len(qu), dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)))[: 16 * audited]
+    found, counts = [], []
+    for i in range(0, len(order), audited):
+        part = order[i : i + audited]
+        n = np.zeros(len(part), np.int64)
+        for k in range(0, len(tu), 20_000):
+            n += ((qu[part] @ tu[k : k + 20_000].T) >= threshold).sum(axis=1)
+        n -= same
+        found.append(part[n > 0])
+        counts.append(n[n > 0])
+        if sum(map(len, found)) >= audited:
+            break
+    return np.concatenate(found)[:audited], np.concatenate(counts)[:audited]
 
 
 def _build(pdf):
@@ -252,25 +306,39 @@ def _build(pdf):
     pdf = pdf.sort_values(["deal", "rep"])
     v = np.array(pdf["vector"].tolist(), np.float64)
     g = Graph(unit(v))
-    return pd.DataFrame({"shard": [int(pdf["shard"].iloc[0])], "reps": [pdf["rep"].to_numpy(np.int64).tobytes()], "vectors": [v.tobytes()], "graph": [g.dump()]})
+    return pd.DataFrame({"shard": [int(pdf["shard"].iloc[0])], "dims": [v.shape[1]], "reps": [pdf["rep"].to_numpy(np.int64).tobytes()], "sizes": [pdf["n"].to_numpy(np.int64).tobytes()], "vectors": [v.tobytes()], "graph": [g.dump()]})
 
 
 def _search(threshold: float):
+    """For two shards, or a shard and itself: how many rows each vertex links with on the
+    other side, and links that connect what all links connect, one fewer than the
+    vertices of a part. No list of all links is made."""
+
     def run(batches):
-        for b in batches:
-            for i in range(b.num_rows):
-                row = b.slice(i, 1).to_pylist()[0]
-                reps, mine = np.frombuffer(row["reps"], np.int64), np.frombuffer(row["q_reps"], np.int64)
-                targets = np.frombuffer(row["vectors"], np.float64).reshape(len(reps), -1)
-                queries = np.frombuffer(row["q_vectors"], np.float64).reshape(len(mine), -1)
-                if targets.shape[1] != queries.shape[1]:
-                    continue
-                x, y = links_between(Graph.load(row["graph"]), targets, queries, threshold)
-                p, q = mine[x], reps[y]
-                ok = p != q
-                for s in range(0, int(ok.sum()), 100_000):
-                    u, w = p[ok][s : s + 100_000], q[ok][s : s + 100_000]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(u, w)), pa.array(np.maximum(u, w))], ["a", "b"])
+        for batch in batches:
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1).to_pylist()[0]
+                sides = []
+                for p in ("q_", ""):
+                    reps = np.frombuffer(row[p + "reps"], np.int64)
+                    sides.append((reps, np.frombuffer(row[p + "sizes"], np.int64), np.frombuffer(row[p + "vectors"], np.float64).reshape(len(reps), -1)))
+                (mine, weights, queries), (reps, sizes, targets) = sides
+                same = row["q_shard"] == row["target"]
+                others, back = np.zeros(len(mine), np.int64), np.zeros(len(reps), np.int64)
+                forest, offset = Forest(len(mine) + (0 if same else len(reps))), 0 if same else len(mine)
+                a_out, b_out = [], []
+                for a, b in links_between(Graph.load(row["graph"]), targets, queries, threshold, same):
+                    np.add.at(others, a, sizes[b])
+                    np.add.at(others if same else back, b, weights[a])
+                    used = forest.join(a, b + offset)
+                    a_out.append(mine[a[used]])
+                    b_out.append(reps[b[used]])
+                linked = np.concatenate([mine[others > 0], reps[back > 0]])
+                count = np.concatenate([others[others > 0], back[back > 0]])
+                x, y = (np.concatenate(z) if z else np.empty(0, np.int64) for z in (a_out, b_out))
+                none = pa.nulls
+                yield pa.RecordBatch.from_arrays([pa.array(linked), none(len(linked), pa.int64()), pa.array(count)], ["a", "b", "others"])
+                yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y), none(len(x), pa.int64())], ["a", "b", "others"])
 
     return run
 
@@ -305,18 +373,17 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.9) -> DataFrame:
     total, count = rows.count(), groups.count()
     shards = max(LEAST_SHARDS, groups_for(count, SHARD_ROWS))
     deal = F.xxhash64("hash", F.lit(7))
-    dealt = groups.select(F.pmod(deal, F.lit(shards)).cast("int").alias("shard"), F.size("vector").alias("dims"), deal.alias("deal"), "rep", "vector")
-    built = dealt.groupBy("shard", "dims").applyInPandas(_build, "shard int, reps binary, vectors binary, graph binary")
+    dealt = groups.select(F.pmod(deal, F.lit(shards)).cast("int").alias("shard"), F.size("vector").alias("dims"), deal.alias("deal"), "rep", "n", "vector")
+    built = dealt.groupBy("shard", "dims").applyInPandas(_build, "shard int, dims int, reps binary, sizes binary, vectors binary, graph binary")
     built = materialize(built, "graphs")
-    asks = built.select("shard", F.col("reps").alias("q_reps"), F.col("vectors").alias("q_vectors"))
-    asks = asks.withColumnRenamed("shard", "q_shard").withColumn("target", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-    # a task for each pair of a block and a shard: they are few and large
-    pairs = asks.join(built.withColumnRenamed("shard", "target"), "target").withColumn("turn", F.col("q_shard") * shards + F.col("target"))
-    links = pairs.repartitionByRange(shards * shards, "turn").select("q_reps", "q_vectors", "reps", "vectors", "graph").mapInArrow(_search(threshold), "a bigint, b bigint")
-    links = materialize(links.distinct(), "vector-links")
-    sizes = groups.select(F.col("rep").alias("other"), F.col("n").alias("others"))
-    both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    degree = both.join(sizes, both.b == sizes.other).groupBy("a").agg(F.sum("others").alias("others"))
+    # every two shards meet once, in a task of their own: they are few and large
+    asks = built.select(F.col("shard").alias("q_shard"), "dims", *[F.col(c).alias(f"q_{c}") for c in ("reps", "sizes", "vectors")])
+    asks = asks.withColumn("target", F.explode(F.sequence("q_shard", F.lit(shards - 1))))
+    pairs = asks.join(built.withColumnRenamed("shard", "target"), ["target", "dims"]).withColumn("turn", F.col("q_shard") * shards + F.col("target"))
+    found = pairs.repartitionByRange(shards * (shards + 1) // 2, "turn").mapInArrow(_search(threshold), "a bigint, b bigint, others bigint")
+    found = materialize(found, "vector-links")
+    degree = found.where("others is not null").groupBy("a").agg(F.sum("others").alias("others"))
+    links = found.where("others is null").select("a", "b")
     found = components(links)
     known = (
         groups.join(degree, groups.rep == degree.a, "left")
