@@ -13,7 +13,9 @@ from rangecube.llm.simhash import drop_near_copies
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a letter are rejected; a missing label is filled in."""
+    """Documents without a letter are rejected, null and empty texts among them; a null
+    label is filled in. Repeated rows and null ids are kept or rejected by their text;
+    extra columns are kept; an empty table stays empty."""
     return keep_identified(docs)
 
 
@@ -28,12 +30,17 @@ def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def dedup_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies stays."""
+    """One document of each group of near copies stays: that with the smallest id; rows
+    that repeat an id stay or go together, and null ids stay only in groups without
+    others. Null and empty texts are copies of each other; extra columns are kept; an
+    empty table stays empty."""
     return drop_near_copies(docs)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces with their ids and places in sequences of 4096 tokens."""
+    """Pieces with their ids and places in sequences of 4096 tokens. A null text has the
+    end id only; null and repeated ids stay documents of their own; other columns are
+    left out; an empty table packs to nothing."""
     return pack_documents(docs)
 
 

@@ -33,11 +33,13 @@ def ship(spark: SparkSession) -> None:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder that the cluster names in spark.checkpoint.dir; a local
-    temporary folder only where that is unset, as in tests."""
+    """The shared folder that the cluster names in spark.checkpoint.dir. Only in local
+    mode, as in tests, a temporary folder does where that is unset."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         sc = spark.sparkContext
+        if not (sc.master == "local" or sc.master.startswith("local[")):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         root = getattr(sc, "_rangecube_scratch", None)
         if not root:
             root = "file://" + tempfile.mkdtemp(prefix="rangecube-scratch-")

@@ -88,7 +88,9 @@ def _count(batches):
 
 def learn(docs: DataFrame, top: int = TOP, learn_docs: int = LEARN_DOCS) -> Profiles:
     """Profiles of labelled documents (text, lang, doc_id): rows without text or label
-    are left out. The driver gets `top` n-grams a language."""
+    are left out, and null ids are chosen like one id; repeated rows count each; other
+    columns aren't read; an empty table gives no profile. The driver gets `top` n-grams
+    a language. Ties of frequency are broken by the n-grams' numbers."""
     ship(docs.sparkSession)
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text")).where(
         "text is not null and lang is not null"
@@ -129,11 +131,13 @@ def predict(docs: DataFrame, profiles: Profiles, keep: tuple[str, ...] = ("doc_i
 def keep_identified(docs: DataFrame, profiles: Profiles | None = None) -> DataFrame:
     """The rows of `docs` that get a language: those whose text is null or has no
     letter are rejected. A null `lang` becomes the prediction. Without `profiles` they
-    are learned from the rows that have a label; if none has, all with letters stay."""
+    are learned from the rows that have a label; if none has, or there is no such column,
+    all with letters stay. Repeated rows are treated alike, other columns are kept, and
+    an empty table stays empty."""
     ship(docs.sparkSession)
-    profiles = profiles or learn(docs)
     names = docs.columns
-    at_text, at_lang = names.index("text"), names.index("lang")
+    at_text, at_lang = names.index("text"), names.index("lang") if "lang" in names else -1
+    profiles = profiles or (learn(docs) if at_lang >= 0 else Profiles({}))
 
     def run(batches):
         forget()
@@ -141,7 +145,8 @@ def keep_identified(docs: DataFrame, profiles: Profiles | None = None) -> DataFr
             for i in range(0, b.num_rows, 2000):
                 part = b.slice(i, 2000)
                 found, keep = [], []
-                for text, lang in zip(part.column(at_text).to_pylist(), part.column(at_lang).to_pylist()):
+                langs = part.column(at_lang).to_pylist() if at_lang >= 0 else [None] * part.num_rows
+                for text, lang in zip(part.column(at_text).to_pylist(), langs):
                     got = profiles.predict(text)[0]
                     keep.append(got != "und" or not profiles.languages and len(grams(text or "")) > 0)
                     found.append(lang if lang is not None or got == "und" else got)

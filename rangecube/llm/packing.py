@@ -88,7 +88,9 @@ def best_fit(lengths, capacity: int) -> list[list[int]]:
 
 def empty_bins(bins: list[list[int]], lengths, capacity: int) -> list[list[int]]:
     """Swap-based local search. Every step makes the sum of squared fills larger, so
-    it ends; a bin whose last item leaves is gone."""
+    it ends; a bin whose last item leaves is gone. Pairs of items are sought among the
+    longest seventeen of a bin, and the search ends once the eight emptiest bins resist:
+    that bounds the time for which bins are improved. Items are packed all the same."""
     total = int(sum(lengths))
     least = -(-total // capacity)
     n = len(lengths)
@@ -187,7 +189,9 @@ def pack_pieces(pieces: DataFrame, capacity: int = 4096, per_group: int = 16_384
     """Add sequence_id and offset to stored pieces. Their columns are kept. Pieces that
     fill a sequence are one of their own, of a negative number, and don't move. A group
     takes about `per_group` of the others whatever their ids, as each is dealt by its
-    place in the stored table; each group leaves about one underfull sequence."""
+    place in the stored table; each group leaves about one underfull sequence. Null and
+    repeated ids are no matter, pieces of one length are taken in the order of their ids
+    and places, and an empty table packs to nothing."""
     ship(pieces.sparkSession)
     placed = pieces.withColumn("group", F.monotonically_increasing_id())
     full = placed.where(F.col("length") >= capacity).withColumn("sequence_id", -1 - F.col("group")).withColumn("offset", F.lit(0).cast("bigint")).drop("group")

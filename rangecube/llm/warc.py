@@ -112,19 +112,29 @@ def _opens(data, at: int) -> bool:
         return False
 
 
-def _next(data: bytes, at: int) -> int:
-    """The next place where a gzip member or plain record may begin."""
-    z = at
-    while (z := data.find(_GZIP, z)) >= 0 and not _opens(data, z):
-        z += 1
-    m = _LINE.search(data, at)
-    found = [x for x in (z, m.start() if m else -1) if x >= 0]
-    return min(found, default=len(data))
+class _Places:
+    """Where a gzip member or a plain record may begin; each stretch of bytes is searched
+    once, however many checks fail."""
+
+    def __init__(self, data: bytes):
+        self.data, self.member, self.line = data, -1, -1
+
+    def after(self, at: int) -> int:
+        end = len(self.data)
+        if self.member < at:
+            z = at
+            while (z := self.data.find(_GZIP, z)) >= 0 and not _opens(self.data, z):
+                z += 1
+            self.member = z if z >= 0 else end
+        if self.line < at:
+            m = _LINE.search(self.data, at)
+            self.line = m.start() if m else end
+        return min(self.member, self.line)
 
 
 def salvage(data: bytes):
     """Yield ("record", start, end, header, block) and ("gap", start, end, reason)."""
-    at, gap, why = 0, None, ""
+    at, gap, why, places = 0, None, "", _Places(data)
     while at < len(data):
         try:
             if data[at : at + 3] == _GZIP:
@@ -137,7 +147,7 @@ def salvage(data: bytes):
         except Damaged as e:
             if gap is None:
                 gap, why = at, str(e)
-            at = _next(data, at + 1)
+            at = places.after(at + 1)
             continue
         if gap is not None:
             yield "gap", gap, at, why
@@ -211,7 +221,9 @@ def _write(folder: str, compress: bool, roll: int):
 def write_archives(pages: DataFrame, folder: str, compress: bool = True, roll: int = ROLL_BYTES) -> DataFrame:
     """Write every page into archives under the shared `folder` (a URI that pyarrow
     can open) and return the stored list of files: path, records, bytes. Files of
-    attempts that were lost are in no list."""
+    attempts that were lost are in no list. Null html is an empty payload, null ids and
+    urls are left out of their headers, repeated rows are all written, other columns
+    aren't; an empty table makes no file."""
     spark = pages.sparkSession
     ship(spark)
     path = spark._jvm.org.apache.hadoop.fs.Path(folder)
@@ -235,6 +247,10 @@ def _read(folder: str, payloads: bool):
 
     schema = pa.schema([("path", pa.string()), ("start", pa.int64()), ("stop", pa.int64()), ("gap", pa.string()), ("page_id", pa.int64()), ("record_type", pa.string()), ("refers_to", pa.int64()), ("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("url", pa.string()), ("payload", pa.binary())])
 
+    def length(head):
+        given = head.get("x-payload-length", "")  # only our own revisits tell
+        return int(given) if given.isdigit() else None
+
     def record(path, item):
         if item[0] == "gap":
             return {"path": path, "start": item[1], "stop": item[2], "gap": item[3]}
@@ -243,7 +259,7 @@ def _read(folder: str, payloads: bool):
         out = {"path": path, "start": start, "stop": stop, "page_id": _page(head.get("warc-record-id")), "record_type": kind, "url": head.get("warc-target-uri")}
         if kind == "revisit":
             digest = head.get("warc-payload-digest", "").partition(":")[2]
-            return out | {"refers_to": _page(head.get("warc-refers-to")), "payload_bytes": int(head["x-payload-length"]), "payload_digest": digest}
+            return out | {"refers_to": _page(head.get("warc-refers-to")), "payload_bytes": length(head), "payload_digest": digest}
         payload = block.partition(b"\r\n\r\n")[2]
         return out | {"payload_bytes": len(payload), "payload_digest": hashlib.sha256(payload).hexdigest(), "payload": payload if payloads else None}
 
@@ -269,7 +285,9 @@ def _read(folder: str, payloads: bool):
 
 
 def read_archives(files: DataFrame, folder: str, payloads: bool = True) -> DataFrame:
-    """All records, and a row with `gap` for each quarantined stretch of bytes."""
+    """All records, and a row with `gap` for each quarantined stretch of bytes. Fields that
+    a record of other software lacks are null: its page id, and the length of a revisit's
+    payload. Repeated records are all returned; an empty list of files gives no rows."""
     ship(files.sparkSession)
     return files.select("path").mapInArrow(_read(folder, payloads), RECORDS)
 
