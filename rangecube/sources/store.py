@@ -126,10 +126,10 @@ def compact(spark: SparkSession, path: str, version: int, **options) -> None:
     commit(load_cube(spark, path), load_spec(last.spec), path, last.layout, "full", version, **options)
 
 
-def save_bucketed(cells: DataFrame, spec: CubeSpec, table: str, buckets: int, width: int = 16) -> None:
-    """A catalogue table bucketed by tile, for lookups that repeat: reads bucketed alike
-    join it without moving it."""
-    cells.withColumn("tile", tile_of(spec, width)).write.mode("overwrite").bucketBy(buckets, "tile").sortBy("tile").saveAsTable(table)
+def save_bucketed(cells: DataFrame, spec: CubeSpec, table: str, buckets: int) -> None:
+    """A catalogue table bucketed by the coordinates, for lookups that repeat: reads are
+    dealt alike and the cube stays where it is."""
+    cells.write.mode("overwrite").bucketBy(buckets, *spec.axes).sortBy(*spec.axes).saveAsTable(table)
 
 
 def fetch_stored(reads: DataFrame, cells: DataFrame, spec: CubeSpec, width: int = 16) -> DataFrame:
