@@ -234,3 +234,27 @@ def _taller_sql() -> str:
 
 
 _add("rect_taller_updates", _taller, _taller_sql())
+
+
+# of each height the least worst change of any band, and how many designs reach it
+def _height_sql(d: int) -> str:
+    bands = []
+    cells = f"(SELECT CAST(a.range AS INT) AS x1, CAST(b.range AS INT) AS x2 FROM range({d}) a, range({d}) b)"
+    for pick in itertools.combinations_with_replacement(S.options(_BAND, d), 2):
+        spec = CubeSpec((d, d), tuple(x[1:] for x in pick))
+        inside = f"b.x1 <= c.x1 AND b.x2 <= c.x2 AND NOT {_parent_cond(spec, 'b.x1 <= {0} AND b.x2 <= {1}')}"
+        bands.append(f"SELECT {spec.height} AS height, max(k) AS y FROM (SELECT count(*) AS k FROM {cells} b JOIN {cells} c ON {inside} GROUP BY b.x1, b.x2)")
+    return f"SELECT height, min(y) AS w_update, count(*) FILTER (y = least) AS designs FROM (SELECT *, min(y) OVER (PARTITION BY height) AS least FROM ({' UNION ALL '.join(bands)})) GROUP BY height"
+
+
+_add(
+    "band_heights_n2_d16",
+    lambda s, _: D.worst_designs(s, 2, 16).groupBy("height").agg(F.min("w_update").cast("bigint").alias("w_update"), F.count("*").alias("designs")),
+    _height_sql(16),
+)
+# cells of the outermost layers of a prefix grid against what changes touch beyond them
+_add(
+    "tradeoff_layers",
+    lambda s, _: S.layers(s, 4, 128).selectExpr("k", "min_cell", "round(b_update, 3) as b_update"),
+    "SELECT CAST(range AS INT) AS k, CAST(128 * 128 * 128 * 128 - (128 - range) * (128 - range) * (128 - range) * (128 - range) AS DOUBLE) AS min_cell, round(pow((128 - range) * (129 - range) / 256.0, 4), 3) AS b_update FROM range(1, 129)",
+)

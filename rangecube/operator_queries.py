@@ -376,3 +376,16 @@ _add(
     _layers,
     f"SELECT CAST(pow(2, i.range) AS INT) AS k, (SELECT count(*) FROM ({_grid_sql(_K7)}) WHERE greatest(x1, x2) >= 128 - pow(2, i.range)) AS cells, (SELECT CAST(sum(greatest(0, 128 - pow(2, i.range) - u1) * greatest(0, 128 - pow(2, i.range) - u2)) AS BIGINT) FROM ({_some_changes_sql(_K7)})) AS touched FROM range(8) i",
 )
+
+
+def _rect_reads_sql(spec: CubeSpec) -> str:
+    """An end for each block that a box meets on an axis, and one before its start."""
+    ends = []
+    for i, s in enumerate(spec.strides, 1):
+        b = s[1]
+        ends.append(f"(SELECT qid, least(h{i}, (l{i} // {b} + k.range) * {b} + {b - 1}) AS x{i}, 1 AS w{i} FROM q, range({spec.sizes[i - 1]}) k WHERE l{i} // {b} + k.range <= h{i} // {b} UNION ALL SELECT qid, l{i} - 1, -1 FROM q WHERE l{i} % {b} <> 0) e{i}")
+    joined = ends[0] + "".join(f" JOIN {e} USING (qid)" for e in ends[1:])
+    return f"WITH q AS ({box_sql(spec, 60)}) SELECT qid, {', '.join(f'CAST({x} AS INT) AS {x}' for x in spec.axes)}, CAST({' * '.join(f'w{i + 1}' for i in range(spec.n))} AS INT) AS w FROM {joined}"
+
+
+_add("signed_reads_rect_h2", lambda s, d: Q.reads_of("rect", box_queries(s, _K1, 60), _K1), _rect_reads_sql(_K1))

@@ -39,15 +39,41 @@ def densify(base: DataFrame, spec: CubeSpec) -> DataFrame:
     return grid(base.sparkSession, spec).join(base, spec.axes, "left").select(*spec.axes, zero("v"), zero("cnt"))
 
 
+#: Cells that may be brought together so that several axes are scanned without moving
+#: them again.
+TOGETHER = 1 << 16
+
+
+def _batches(spec: CubeSpec, axes: list[int]) -> list[list[int]]:
+    """Axes in groups whose cells, for fixed values of the others, are few. A grid that
+    isn't small itself is left with enough such parts to keep many tasks busy."""
+    out: list[list[int]] = []
+    most = TOGETHER if spec.cells <= TOGETHER else min(TOGETHER, spec.cells // 256)
+    size = 1
+    for i in axes:
+        if out and size * spec.sizes[i] <= most:
+            out[-1].append(i)
+            size *= spec.sizes[i]
+        else:
+            out.append([i])
+            size = spec.sizes[i]
+    return out
+
+
 def _scan(df: DataFrame, spec: CubeSpec, blocks: tuple[int, ...]) -> DataFrame:
-    """Running sums along each axis in turn, restarted at every multiple of blocks."""
-    for x, b, d in zip(spec.axes, blocks, spec.sizes):
-        if b == 1 or d == 1:
-            continue
-        others = [y for y in spec.axes if y != x]
-        keys = others if b >= d else [*others, F.floor(F.col(x) / b)]
-        w = Window.partitionBy(*keys).orderBy(x).rowsBetween(Window.unboundedPreceding, 0)
-        df = df.select(*spec.axes, F.sum("v").over(w).alias("v"), F.sum("cnt").over(w).alias("cnt"))
+    """Running sums along each axis in turn, restarted at every multiple of blocks. Axes
+    of one batch share a partitioning by the others, which serves each of their windows."""
+    scanned = [i for i, (b, d) in enumerate(zip(blocks, spec.sizes)) if b > 1 and d > 1]
+    for batch in _batches(spec, scanned):
+        if len(batch) > 1:
+            rest = [y for i, y in enumerate(spec.axes) if i not in batch]
+            df = df.repartition(*rest) if rest else df.repartition(1)
+        for i in batch:
+            x, b, d = spec.axes[i], blocks[i], spec.sizes[i]
+            others = [y for y in spec.axes if y != x]
+            keys = others if b >= d else [*others, F.floor(F.col(x) / b)]
+            w = Window.partitionBy(*keys).orderBy(x).rowsBetween(Window.unboundedPreceding, 0)
+            df = df.select(*spec.axes, F.sum("v").over(w).alias("v"), F.sum("cnt").over(w).alias("cnt"))
     return df
 
 

@@ -16,6 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from . import costs
 from .designs import SCHEMA, _bands, pareto, radix_lists, worst_optima
 
 #: Multisets that a task costs at a time.
@@ -232,3 +233,10 @@ def tradeoff(spark: SparkSession, measure: str, n: int, d: int, which: str = "al
             df = design_space(spark, cls, n, d, picks, measure)
         out = df if out is None else out.unionByName(df)
     return pareto(out, *MEASURES[measure])
+
+
+def layers(spark: SparkSession, n: int, d: int) -> DataFrame:
+    """The graph of the prefix class: cells of its k outermost layers against what a
+    change touches beyond them, for every k."""
+    rows = [(k, float(cells), float(touched)) for k in range(1, d + 1) for cells, touched in [costs.prefix_layers(n, d, k)]]
+    return spark.createDataFrame(rows, "k int, min_cell double, b_update double")
