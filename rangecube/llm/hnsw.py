@@ -20,8 +20,8 @@ from pyspark.sql import functions as F
 
 from .common import components, groups_for, join_skewed, materialize, ship
 
-#: Vertices in a shard, beyond the least number of shards.
-SHARD_ROWS, LEAST_SHARDS = 100_000, 6
+#: Vertices in a shard and bytes of their vectors, beyond the least number of shards.
+SHARD_ROWS, SHARD_BYTES, LEAST_SHARDS = 100_000, 64 << 20, 6
 DEGREE, BUILD_BEAM, BEAM = 16, 48, 48
 #: Searches of a block that are audited, and the share of their links to be found.
 AUDITED, RECALL = 64, 0.995
@@ -370,8 +370,9 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.9) -> DataFrame:
     same_hash = groups.groupBy("hash").count().where("count > 1").limit(1).count()
     if same_hash:
         raise ValueError("different vectors share a 128-bit hash; hash them with another seed")
-    total, count = rows.count(), groups.count()
-    shards = max(LEAST_SHARDS, groups_for(count, SHARD_ROWS))
+    total = rows.count()
+    count, held = groups.agg(F.count("*"), F.coalesce(F.sum(8 * F.size("vector").cast("bigint")), F.lit(0))).first()
+    shards = max(LEAST_SHARDS, groups_for(count, SHARD_ROWS), groups_for(held, SHARD_BYTES))
     deal = F.xxhash64("hash", F.lit(7))
     dealt = groups.select(F.pmod(deal, F.lit(shards)).cast("int").alias("shard"), F.size("vector").alias("dims"), deal.alias("deal"), "rep", "n", "vector")
     built = dealt.groupBy("shard", "dims").applyInPandas(_build, "shard int, dims int, reps binary, sizes binary, vectors binary, graph binary")

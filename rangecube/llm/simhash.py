@@ -260,8 +260,8 @@ def _verified(similarity: float):
     return run
 
 
-#: Texts of linked documents are taken by broadcast ids up to so many (16 MB).
-BROADCAST_ROWS = 2_000_000
+#: Texts are matched with broadcast hashes of so many others at most (about 170 MB).
+BROADCAST_ROWS = 1_000_000
 
 
 #: Odd factors by which the hashes of a shingle's words are told apart by place.

@@ -56,6 +56,10 @@ def _encoder(path: str, end_id: int):
     return run
 
 
+#: Text behind a file, about, where the shuffle has too few partitions for it.
+BLOCK_BYTES = 512 << 20
+
+
 def write_tokens(docs: DataFrame, path: str, tokenizer: str | None = None, end_id: int = 0, partitions: int | None = None) -> None:
     """Encode `docs` (doc_id, text) and write ORC files under `path`.
 
@@ -66,7 +70,10 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str | None = None, end_i
     spark = docs.sparkSession
     ship(spark)
     tokenizer = tokenizer or _tokenizer_assets.path("byte_bpe_50k.json")
-    n = partitions or shuffle_partitions(spark)
+    if partitions is None:
+        held = docs.agg(F.coalesce(F.sum(F.octet_length(F.col("text").cast("string"))), F.lit(0))).first()[0]
+        partitions = max(shuffle_partitions(spark), -(-held // BLOCK_BYTES))
+    n = partitions
     (
         docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text_or_empty().alias("text"))
         .repartitionByRange(n, "doc_id")
