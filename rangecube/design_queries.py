@@ -137,6 +137,9 @@ def _graph_sql(measure: str, n: int, d: int, which: str = "all") -> str:
 # where there are too many others
 for _name, _n, _d, _which in (("pareto_expected", 4, 128, "all"), ("pareto_expected_n2_d128", 2, 128, "all"), ("pareto_expected_n7_d128", 7, 128, "divisors"), ("pareto_expected_n4_d1024", 4, 1024, "divisors")):
     _add(_name, _graph("expected", _n, _d, _which), _graph_sql("expected", _n, _d, _which))
+# the other settings of the analysis, but for those with over two million band designs
+for _n, _d in ((2, 512), (2, 1024), (3, 128), (3, 512), (3, 1024), (4, 512), (5, 128), (5, 512), (5, 1024), (6, 128), (6, 512)):
+    _add(f"pareto_expected_n{_n}_d{_d}", _graph("expected", _n, _d, "divisors"), _graph_sql("expected", _n, _d, "divisors"))
 # memory against changes outside the buffer, all block sizes
 for _n, _d in ((4, 128), (4, 512), (4, 1024), (5, 128), (6, 128), (7, 128)):
     _add("pareto_memory" if (_n, _d) == (4, 128) else f"pareto_memory_n{_n}_d{_d}", _graph("memory", _n, _d), _graph_sql("memory", _n, _d))

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import udtf
 
 from ..operators.layouts import band_to_prefix
+from ..shipping import ship
 from ..spec import CubeSpec
 
 
@@ -40,6 +41,7 @@ class _RangeReads:
 
 def register_sql(spark: SparkSession) -> None:
     """range_reads(lo, hi, spec) for LATERAL joins."""
+    ship(spark)
     spark.udtf.register("range_reads", udtf(_RangeReads, returnType="at array<int>, w int"))
 
 

@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType
 
+from ..shipping import ship
 from ..spec import CubeSpec
 
 
@@ -21,6 +22,7 @@ def _names(spec: CubeSpec) -> list[str]:
 
 def tile_build(cells: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> DataFrame:
     """t1..tn, v, cnt: one row a tile, with cells that are missing as zero."""
+    ship(cells.sparkSession)
     names, size = _names(spec), math.prod(boxes)
 
     def build(table: pa.Table) -> pa.Table:
@@ -40,6 +42,7 @@ def tile_build(cells: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> Data
 
 def tile_cumsum(tiles: DataFrame, spec: CubeSpec, boxes: tuple[int, ...]) -> DataFrame:
     """Each tile's prefix sums along all axes, many tiles at a time."""
+    ship(tiles.sparkSession)
 
     def run(batches):
         for b in batches:

@@ -16,6 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from ..shipping import ship
 from . import costs
 from .designs import SCHEMA, _bands, pareto, radix_lists, worst_optima
 
@@ -209,6 +210,7 @@ def space_of(cls: str, n: int, d: int, picks: list) -> Space:
 def design_space(spark: SparkSession, cls: str, n: int, d: int, picks: list | None = None, measure: str | None = None) -> DataFrame:
     """Every design of a class with its costs, or with `measure` what is left of it in
     the tasks' skylines. Worst changes of bands need a search: see `worst_optima`."""
+    ship(spark)
     space = space_of(cls, n, d, picks or options(cls, d))
     blocks = -(-space.count // BLOCK)
     parts = min(blocks, 4 * spark.sparkContext.defaultParallelism)

@@ -72,8 +72,11 @@ CATALOGUE: dict[str, CubeSource] = {
 }
 
 
-def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+def read_table(spark: SparkSession, sf_dir: str, name: str, schema: str | None = None) -> DataFrame:
+    """A table, with the schema that its files have or, where one is given, only the
+    columns of that schema: files that differ then fail instead of passing."""
+    reader = spark.read.schema(schema) if schema else spark.read
+    return reader.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def facts(spark: SparkSession, sf_dir: str, name: str, where: str = "") -> DataFrame:

@@ -9,6 +9,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..shipping import ship
+
 DELAY = "2 hours"
 
 
@@ -51,6 +53,8 @@ def running(events: DataFrame) -> DataFrame:
     """Total, count and last time of each user so far, in state that expires a week
     behind the watermark."""
 
+    ship(events.sparkSession)
+
     def step(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
             state.remove()
