@@ -3,33 +3,13 @@
 from __future__ import annotations
 
 import math
-import os
 import tempfile
 import uuid
-import zipfile
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_SHIPPED = "rangecube.llm.shipped"
-
-
-def ship(spark: SparkSession) -> None:
-    """Give Python workers this package, once per Spark context, as a zip that the
-    driver serves; on a cluster the package need not be installed."""
-    sc = spark.sparkContext
-    if getattr(sc, "_rangecube_shipped", False):
-        return
-    here = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    out = os.path.join(tempfile.mkdtemp(prefix="rangecube-"), "rangecube.zip")
-    with zipfile.ZipFile(out, "w") as z:
-        for top, _, names in os.walk(here):
-            for n in sorted(names):
-                if n.endswith(".py"):
-                    full = os.path.join(top, n)
-                    z.write(full, os.path.relpath(full, os.path.dirname(here)))
-    sc.addPyFile(out)
-    sc._rangecube_shipped = True
+from ..shipping import ship  # noqa: F401  the operators take it from here
 
 
 def scratch_root(spark: SparkSession) -> str:
