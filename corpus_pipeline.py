@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rangecube.llm.common import scratch_path
+from rangecube.llm.common import discard, materialize
 from rangecube.llm.language_id import keep_identified
 from rangecube.llm.line_dedup import remove_repeated
 from rangecube.llm.packing import pack_documents
@@ -51,9 +51,14 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    """All stages over the documents. What a stage wrote is deleted once nothing reads it
+    any more: the packed pieces are a table of their own."""
+    df, last = spark.read.parquet(f"{sf_dir}/documents.parquet"), None
     for name, stage in STAGES[:-1]:
-        path = scratch_path(spark, name.replace(" ", "-"))
-        stage(spark, df, sf_dir).write.parquet(path)
-        df = spark.read.parquet(path)
-    return STAGES[-1][1](spark, df, sf_dir)
+        kept = materialize(stage(spark, df, sf_dir), name.replace(" ", "-"))
+        if last is not None:
+            discard(last)
+        df = last = kept
+    out = STAGES[-1][1](spark, df, sf_dir)
+    discard(df)
+    return out

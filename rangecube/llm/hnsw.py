@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, groups_for, join_skewed, materialize, ship
+from .common import components, discard, groups_for, join_skewed, materialize, ship
 
 #: Vertices in a shard and bytes of their vectors, beyond the least number of shards.
 SHARD_ROWS, SHARD_BYTES, LEAST_SHARDS = 100_000, 64 << 20, 6
@@ -382,9 +382,9 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.9) -> DataFrame:
     asks = asks.withColumn("target", F.explode(F.sequence("q_shard", F.lit(shards - 1))))
     pairs = asks.join(built.withColumnRenamed("shard", "target"), ["target", "dims"]).withColumn("turn", F.col("q_shard") * shards + F.col("target"))
     found = pairs.repartitionByRange(shards * (shards + 1) // 2, "turn").mapInArrow(_search(threshold), "a bigint, b bigint, others bigint")
-    found = materialize(found, "vector-links")
-    degree = found.where("others is not null").groupBy("a").agg(F.sum("others").alias("others"))
-    links = found.where("others is null").select("a", "b")
+    searched = materialize(found, "vector-links")
+    degree = searched.where("others is not null").groupBy("a").agg(F.sum("others").alias("others"))
+    links = searched.where("others is null").select("a", "b")
     found = components(links)
     known = (
         groups.join(degree, groups.rep == degree.a, "left")
@@ -393,6 +393,8 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.9) -> DataFrame:
     )
     known = materialize(known, "known-vertices")
     named = materialize(known.join(known.groupBy("part").agg(F.min("low").alias("component_id")), "part").select("hash", "n", "n_links", "component_id"), "named-vertices")
+    for done in (groups, built, searched, known):
+        discard(done)
     linked = join_skewed(rows.where("ok").select("vec_id", "hash"), named, "hash", "n", total).select("vec_id", "n_links", "component_id")
     alone = rows.where("not ok").select("vec_id", F.lit(0).cast("bigint").alias("n_links"), F.col("vec_id").alias("component_id"))
     return linked.unionByName(alone).withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))

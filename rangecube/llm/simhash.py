@@ -225,6 +225,7 @@ def near_groups(docs: DataFrame, k: int = 3, radius: int = 2) -> DataFrame:
     parts = prints.join(found, prints.fp == found.node, "left").select("fp", "low", "n", F.coalesce("component", "fp").alias("part"))
     least = parts.groupBy("part").agg(F.min("low").alias("component_id"))
     named = materialize(parts.join(least, "part").select("fp", "n", "component_id"), "named-fingerprints")
+    discard(prints)
     return join_skewed(rows, named, "fp", "n", rows.count()).select(
         "doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
     )
@@ -477,13 +478,16 @@ def near_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, rad
     pairs = materialize(pairs.unionByName(shared.select(F.col("node").alias("a"), F.col("rep").alias("b"))), "candidates")
     near = _near(texts, nodes, pairs, words, similarity)
     # the rest of the pairs: those that the fingerprints miss or that hang on a link that failed
-    named = nodes.join(components(near), "node", "left").select("sha", "node", F.coalesce("component", "node").alias("part"))
-    rest = materialize(exact_pairs(texts, materialize(named, "parts"), words, similarity), "exact-candidates")
-    near = near.unionByName(_near(texts, nodes, rest, words, similarity))
-    part = components(near)
+    parts = nodes.join(components(near), "node", "left").select("sha", "node", F.coalesce("component", "node").alias("part"))
+    parts = materialize(parts, "parts")
+    rest = materialize(exact_pairs(texts, parts, words, similarity), "exact-candidates")
+    more = _near(texts, nodes, rest, words, similarity)
+    part = components(near.unionByName(more))
     named = nodes.join(part, "node", "left").select("sha", "low", "n", F.coalesce("component", "node").alias("part"))
     least = named.groupBy("part").agg(F.min("low").alias("component_id"))
     named = materialize(named.join(least, "part").select("sha", "n", "component_id"), "named-texts")
+    for done in (nodes, prints, pairs, near, parts, rest, more):
+        discard(done)
     return join_skewed(rows.select("doc_id", "sha"), named, "sha", "n", rows.count()).select("doc_id", "component_id")
 
 
