@@ -5,7 +5,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions.decompose import children, members
@@ -18,7 +18,7 @@ from .operators.regions import mapped_region
 from .plans import costs
 from .plans.rewrite import blocked_reads
 from .queries import BOXES, EXAMPLE, HELD_OUT, K1_BOXES, K1_TALL, ORACLES, _add, _axes, _base_sql, _box_total_sql, _corner_sql, _dense_sql, _example_sql, _grid_sql, _hierarchy_sql, _le, _level, _overlay, _parent_cond, _region_sql, _same_box, dense
-from .sources.cubes import CATALOGUE, box_queries, box_sql, facts, literal_grid
+from .sources.cubes import CATALOGUE, box_queries, box_sql, facts, literal_grid, read_table
 from .spec import CubeSpec
 from .workloads import _box_facts_sql
 
@@ -389,3 +389,34 @@ def _rect_reads_sql(spec: CubeSpec) -> str:
 
 
 _add("signed_reads_rect_h2", lambda s, d: Q.reads_of("rect", box_queries(s, _K1, 60), _K1), _rect_reads_sql(_K1))
+
+# a roll-up along a hierarchy is a box where its members are neighbours on the axis
+_K4, _K5 = CATALOGUE["k4"].spec, CATALOGUE["k5"].spec
+
+
+def _region_boxes(s: SparkSession, d: str) -> DataFrame:
+    """A region's nations are neighbours on the axis of nations."""
+    nation, region = read_table(s, d, "nation"), read_table(s, d, "region")
+    place = F.row_number().over(Window.orderBy("n_regionkey", "n_nationkey")) - 1  # a few nations
+    ends = nation.join(F.broadcast(region), F.col("n_regionkey") == F.col("r_regionkey")).withColumn("at", place).groupBy("r_regionkey", "r_name").agg(F.min("at").alias("a"), F.max("at").alias("b"))
+    boxes = ends.select(F.col("r_regionkey").cast("long").alias("qid"), "r_name", F.array("a", F.lit(0), F.lit(0)).alias("lo"), F.array("b", F.lit(79), F.lit(4)).alias("hi"))
+    return Q.range_sum("band", L.build_band(dense(s, d, "k4"), _K4), boxes, _K4).join(boxes, "qid").select("r_name", "total", "n")
+
+
+_add(
+    "star_nation_k4",
+    _region_boxes,
+    "SELECT r_name, CAST(coalesce(sum(round(o_totalprice * 100)), 0) AS BIGINT) AS total, count(o_orderkey) AS n FROM region LEFT JOIN (nation JOIN customer ON c_nationkey = n_nationkey JOIN orders ON o_custkey = c_custkey) ON n_regionkey = r_regionkey GROUP BY r_name",
+)
+
+
+def _type_boxes(s: SparkSession, d: str) -> DataFrame:
+    boxes = s.range(6).select(F.col("id").alias("qid"), F.array(F.lit(0), F.lit(0), F.col("id")).cast("array<int>").alias("lo"), F.array(F.lit(49), F.lit(24), F.col("id")).cast("array<int>").alias("hi"))
+    return Q.range_agg("band", L.build_band(dense(s, d, "k5"), _K5), boxes, _K5, "avg").select(F.col("qid").cast("int").alias("kind"), F.round("value", 4).alias("cents"))
+
+
+_add(
+    "star_part_k5",
+    _type_boxes,
+    "SELECT CAST(k.range AS INT) AS kind, round(CAST(sum(round(l_extendedprice * 100)) AS DOUBLE) / count(l_orderkey), 4) AS cents FROM range(6) k LEFT JOIN (SELECT *, list_position(['ECONOMY', 'LARGE', 'MEDIUM', 'PROMO', 'SMALL', 'STANDARD'], p_type) - 1 AS kind FROM lineitem JOIN part ON l_partkey = p_partkey) f ON f.kind = k.range GROUP BY 1",
+)
