@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import scratch_path, ship, shuffle_partitions, text_or_empty
-from .encoding import library_encoder
+from .encoding import forget, library_encoder
 
 ROWS = "block int, doc_id bigint, block_start bigint, n_tokens int, ids array<int>"
 #: Documents whose ids go to the JVM in one Arrow batch.
@@ -35,7 +35,7 @@ def _encoder(path: str, end_id: int):
     def run(batches):
         from pyspark import TaskContext
 
-        encode = library_encoder(path, False, 1_000_000).encode
+        encode = library_encoder(path, False, 800_000).encode
         block, at = TaskContext.get().partitionId(), 0
         for batch in batches:
             for i in range(0, batch.num_rows, BATCH_DOCS):
@@ -113,6 +113,7 @@ def with_starts(tokens: DataFrame) -> DataFrame:
 
 
 def _crc(batches):
+    forget()
     for b in batches:
         ids = b.column(3)
         off, flat = ids.offsets.to_numpy(), ids.values.to_numpy().astype("<u4", copy=False)
