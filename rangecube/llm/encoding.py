@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import contextlib
 import ctypes
+import functools
 import gc
 import os
 import re
@@ -151,6 +152,13 @@ def library_encoder(path: str, blanks_vanish: bool, cached_units: int = 600_000)
     return _KEPT[key]
 
 
+def release() -> None:
+    """Give what is free in this worker back to the system: idle workers keep it else."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only glibc has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def forget() -> None:
     """Free the dictionaries that earlier tasks left in this worker, and give what that
     frees back to the system."""
@@ -158,6 +166,17 @@ def forget() -> None:
         return
     _KEPT.clear()
     gc.collect()
-    pa.default_memory_pool().release_unused()
-    with contextlib.suppress(OSError, AttributeError):  # only glibc has it
-        ctypes.CDLL(None).malloc_trim(0)
+    release()
+
+
+def released(run):
+    """`run` over batches; what a task has freed doesn't stay with its worker."""
+
+    @functools.wraps(run)
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return wrapped

@@ -18,8 +18,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, discard, join_skewed, materialize, ship, text_or_empty
-from .encoding import forget
+from .common import components, discard, join_skewed, materialize, shuffle_partitions, ship, small_batches, text_or_empty
+from .encoding import forget, released
 
 #: A bucket with more distinct fingerprints is searched by probing instead.
 BUCKET_LIMIT = 20_000
@@ -204,7 +204,7 @@ def near_links(prints: DataFrame, radius: int = 2, bucket_limit: int = BUCKET_LI
         extra = probe_links(some, prints, radius)
         dealt = dealt.join(crowded.select("t", "key"), ["t", "key"], "left_anti")
     n = int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))
-    links = dealt.select("t", "key", "fp").repartition(n, "t", "key").sortWithinPartitions("t", "key", "fp").mapInArrow(_bucket_links(radius), "a bigint, b bigint")
+    links = dealt.select("t", "key", "fp").repartition(n, "t", "key").sortWithinPartitions("t", "key", "fp").mapInArrow(released(_bucket_links(radius)), "a bigint, b bigint")
     return links if extra is None else links.unionByName(extra)
 
 
@@ -389,7 +389,7 @@ def common_tokens(held: DataFrame, words: int) -> np.ndarray:
     take them: those of fewer texts first. Any order gives all pairs, and this one keeps
     what many texts share out of their prefixes."""
     some = held.where(F.pmod(F.xxhash64("node"), F.lit(SAMPLE)) == 0).dropDuplicates(["node"]).select("text")
-    seen = some.mapInArrow(_tokens(words), "token bigint").groupBy("token").count().where("count > 1")
+    seen = some.mapInArrow(released(_tokens(words)), "token bigint").groupBy("token").count().where("count > 1")
     found = seen.orderBy(F.desc("count")).limit(COMMON).select("token").toArrow()
     return found.column(0).to_numpy()[::-1].view(np.uint64)
 
@@ -405,8 +405,8 @@ def exact_pairs(texts: DataFrame, named: DataFrame, words: int, similarity: floa
     order = np.argsort(late, kind="stable")
     common = spark.sparkContext.broadcast((late[order].tobytes(), order.astype(np.int32).tobytes()))
     n = int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
-    rows = held.mapInArrow(_prefixes(words, similarity, common), "token bigint, node bigint, part bigint, size int, at int")
-    return rows.repartition(n, "token").sortWithinPartitions("token").mapInArrow(_prefix_join(similarity), "a bigint, b bigint").distinct()
+    rows = held.mapInArrow(released(_prefixes(words, similarity, common)), "token bigint, node bigint, part bigint, size int, at int")
+    return rows.repartition(n, "token").sortWithinPartitions("token").mapInArrow(released(_prefix_join(similarity)), "a bigint, b bigint").distinct()
 
 
 def _possible(similarity: float):
@@ -432,7 +432,7 @@ def _near(texts: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, simi
         pairs.join(counted.toDF("a", "p").hint("merge"), "a")
         .join(counted.toDF("b", "q").hint("merge"), "b")
         .select("a", "b", "p", "q")
-        .mapInArrow(_possible(similarity), "a bigint, b bigint")
+        .mapInArrow(released(_possible(similarity)), "a bigint, b bigint")
     )
     pairs = materialize(pairs, "possible")
     linked = materialize(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "linked")
@@ -441,12 +441,12 @@ def _near(texts: DataFrame, nodes: DataFrame, pairs: DataFrame, words: int, simi
         shas = F.broadcast(shas)
     found = texts.withColumn("sha", F.unhex(F.sha2("text", 256))).join(shas, "sha").select("node", "text")
     # copies of a text give the same set; one is kept before anything moves
-    sets = materialize(found.mapInArrow(_shingle_sets(words), "node bigint, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles")), "shingle-sets")
+    sets = materialize(found.mapInArrow(released(_shingle_sets(words)), "node bigint, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles")), "shingle-sets")
     near = (
         pairs.join(sets.withColumnRenamed("node", "a").withColumnRenamed("shingles", "p"), "a")
         .join(sets.withColumnRenamed("node", "b").withColumnRenamed("shingles", "q"), "b")
         .select("a", "b", "p", "q")
-        .mapInArrow(_verified(similarity), "a bigint, b bigint")
+        .mapInArrow(released(_verified(similarity)), "a bigint, b bigint")
     )
     near = materialize(near, "near")
     for done in (pairs, linked, sets):
@@ -467,11 +467,13 @@ def near_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, rad
     """
     ship(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text_or_empty().alias("text"))
-    rows = texts.select(F.unhex(F.sha2("text", 256)).alias("sha"), "doc_id", "text").mapInArrow(_word_prints(words), "sha binary, doc_id bigint, fp bigint, counters binary")
+    rows = texts.select(F.unhex(F.sha2("text", 256)).alias("sha"), "doc_id", "text").mapInArrow(released(_word_prints(words)), "sha binary, doc_id bigint, fp bigint, counters binary")
     rows = materialize(rows.withColumn("row", F.monotonically_increasing_id()), "word-fingerprints")
     nodes = materialize(rows.groupBy("sha").agg(F.min("row").alias("node"), F.min("doc_id").alias("low"), F.first("fp").alias("fp"), F.first("counters").alias("counters"), F.count("*").alias("n")), "texts")
     prints = materialize(nodes.groupBy("fp").agg(F.min("node").alias("rep"), F.count("*").alias("n")), "distinct-fingerprints")
-    links = near_links(prints.select("fp"), radius).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    # each fingerprint becomes a row a table: few tasks would hold most of them at once
+    spread = prints.select("fp").repartition(shuffle_partitions(docs.sparkSession))
+    links = near_links(spread, radius).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     left, right = prints.select(F.col("fp").alias("a"), F.col("rep").alias("x")), prints.select(F.col("fp").alias("b"), F.col("rep").alias("y"))
     pairs = links.join(left, "a").join(right, "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
     shared = join_skewed(nodes.select("node", "fp"), prints.where("n > 1"), "fp", "n", nodes.count()).where("node <> rep")
@@ -494,8 +496,9 @@ def near_documents(docs: DataFrame, words: int = 5, similarity: float = 0.8, rad
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
     """The rows of `docs` whose id is the smallest of its group. Rows of a null id stay
     only in groups without other ids; rows that repeat an id stay together."""
-    groups = near_documents(docs, **options)
-    gone = materialize(groups.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__gone")).distinct(), "near-copies")
+    with small_batches(docs.sparkSession):
+        groups = near_documents(docs, **options)
+        gone = materialize(groups.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__gone")).distinct(), "near-copies")
     if gone.count() <= BROADCAST_ROWS:
         gone = F.broadcast(gone)
     return docs.join(gone, F.col("doc_id").cast("bigint").eqNullSafe(F.col("__gone")), "left_anti")
