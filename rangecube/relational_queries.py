@@ -13,7 +13,7 @@ from .functions.sql_api import register_cube, register_sql
 from .operators import layouts as L
 from .operators import query as Q
 from .operators import update as U
-from .queries import BOXES, EXAMPLE, HELD_OUT, K1_TALL, ORACLES, _add, _base_sql, _box_total_sql, _changes, _dense_sql, _example_sql, _le, _region_sql, _same_box, dense
+from .queries import BOXES, EXAMPLE, HELD_OUT, K1_TALL, ORACLES, TOUCHED, _add, _band_sql, _base_sql, _box_total_sql, _changes, _dense_sql, _example_sql, _le, _region_sql, _same_box, dense
 from .sources import readers as R
 from .sources import store
 from .sources.cubes import CATALOGUE, EVENT_TYPES, box_queries, box_sql, facts, literal_grid, read_table
@@ -222,7 +222,7 @@ def _distinct(s: SparkSession, d: str) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-_add("distinct_touched", _distinct, " UNION ALL ".join(f"SELECT '{x}' AS cls, count(DISTINCT (x1, x2, x3)) AS cells, TRUE AS near FROM ({ORACLES[f'affected_{x}']})" for x in ("prefix", "rect", "band")))
+_add("distinct_touched", _distinct, " UNION ALL ".join(f"SELECT '{x}' AS cls, count(DISTINCT (x1, x2, x3)) AS cells, TRUE AS near FROM ({TOUCHED[x]})" for x in ("prefix", "rect", "band")))
 _add(
     "cell_percentiles_k3",
     lambda s, d: L.build_base(facts(s, d, "k3"), _K3).groupBy("x2").agg(*[F.round(F.percentile("v", F.lit(p)), 2).alias(f"p{int(100 * p)}") for p in (0.25, 0.5, 0.95)], F.median("cnt").alias("middle"), F.mode("cnt", True).alias("usual")),
@@ -271,7 +271,7 @@ _sets_of = {"union": "a UNION {b}", "union_all": "a UNION ALL {b}", "both": "a I
 _add(
     "cell_sets",
     _sets,
-    "WITH a AS (SELECT x1, x2, x3 FROM (" + ORACLES["affected_rect"] + ")), b AS (SELECT x1, x2, x3 FROM (" + ORACLES["affected_band"] + ")) " + " UNION ALL ".join(f"SELECT '{k}' AS op, count(*) AS cells FROM (SELECT * FROM {v.format(a='SELECT * FROM a', b='SELECT * FROM b')})" for k, v in _sets_of.items()),
+    "WITH a AS (SELECT x1, x2, x3 FROM (" + TOUCHED["rect"] + ")), b AS (SELECT x1, x2, x3 FROM (" + TOUCHED["band"] + ")) " + " UNION ALL ".join(f"SELECT '{k}' AS op, count(*) AS cells FROM (SELECT * FROM {v.format(a='SELECT * FROM a', b='SELECT * FROM b')})" for k, v in _sets_of.items()),
 )
 
 
