@@ -9,7 +9,7 @@ import __spark_entry__ as entry
 from rangecube import queries as Q
 from test_workloads import SF, ordered
 
-ORDERS = ["affected_prefix", "affected_band", "affected_band_descent", "affected_blocked"]
+ORDERS = ["affected_prefix", "affected_rect", "affected_band", "affected_band_descent", "affected_blocked"]
 LINES = []
 
 
