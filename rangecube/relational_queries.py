@@ -91,7 +91,7 @@ def _read_updates(s: SparkSession, d: str) -> DataFrame:
 
 
 _changed = f"SELECT x1, x2, CAST(v + coalesce(d, 0) AS BIGINT) AS v, cnt FROM ({_example_sql()}) LEFT JOIN (SELECT range * 3 % 8 AS x1, range * 5 % 8 AS x2, sum(range) AS d FROM range(20) GROUP BY 1, 2) USING (x1, x2)"
-_add("read_updates_k0", _read_updates, ORACLES["band_cube_fig5"].replace(_example_sql(), _changed))
+_add("read_updates_k0", _read_updates, _band_sql(_changed, _K0))
 
 
 def _encoded(s: SparkSession, d: str) -> DataFrame:

@@ -10,7 +10,7 @@ from rangecube import queries as Q
 from test_workloads import SF, ordered
 
 ORDERS = ["affected_prefix", "affected_rect", "affected_band", "affected_band_descent", "affected_blocked"]
-LINES = []
+LINES = ["band_cube_fig5"]
 
 
 @pytest.fixture(scope="module")
