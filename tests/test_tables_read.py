@@ -7,10 +7,13 @@ import pytest
 
 import __spark_entry__ as entry
 from rangecube import queries as Q
+from rangecube.operators import update as U
+from rangecube.queries import K1_TALL
+from rangecube.spec import CubeSpec
 from test_workloads import SF, ordered
 
 ORDERS = ["affected_prefix", "affected_rect", "affected_band", "affected_band_descent", "affected_blocked"]
-LINES = ["band_cube_fig5"]
+LINES = ["band_cube_fig5", "band_heights_n2_d16"]
 
 
 @pytest.fixture(scope="module")
@@ -43,3 +46,10 @@ def test_follows_the_table(spark, fewer, name):
         assert rows == want
         seen.append(rows)
     assert seen[0] != seen[1]
+
+
+def test_touched_in_closed_form(spark):
+    for spec in (K1_TALL, CubeSpec((11, 7), ((3, 2), (4,))), CubeSpec((16, 16), ((2, 2, 2), (8,))), CubeSpec((9, 5))):
+        at = spark.range(60).selectExpr("id AS qid", *[f"cast(id * {p} % {d} as int) AS u{i + 1}" for i, (p, d) in enumerate(zip((7, 5, 3), spec.sizes))])
+        want = {r.qid: r["count"] for r in U.affected_band(at, spec).groupBy("qid").count().collect()}
+        assert {r.qid: r.k for r in at.select("qid", U.touched_band(spec).alias("k")).collect()} == want
