@@ -26,6 +26,6 @@ def test_worst_optima_over_all_lists(spark):
         best.setdefault(spec.height, []).append((c["w_update"], name))
     want = sorted(name for x in best.values() for w, name in x if w == min(x)[0])
     assert want == sorted(" ".join(",".join(map(str, x)) for x in axes) for axes in D.worst_optima(3, 32))
-    found = {q: {r.height: r.w_update for r in QUERIES[q](spark, "").collect() if "cls" not in r or r.cls == "band"} for q in ("pareto_worst", "band_orderings", "worst_band_n4_d512")}
+    found = {q: {r.height: r.w_update for r in QUERIES[q](spark, "/root/testdata/sf0.001" if q == "band_orderings" else "").collect() if "cls" not in r or r.cls == "band"} for q in ("pareto_worst", "band_orderings", "worst_band_n4_d512")}
     assert found["pareto_worst"][2] == found["band_orderings"][2] == 19_849_474
     assert found["worst_band_n4_d512"][3] == 727_409_203

@@ -53,3 +53,13 @@ def test_touched_in_closed_form(spark):
         at = spark.range(60).selectExpr("id AS qid", *[f"cast(id * {p} % {d} as int) AS u{i + 1}" for i, (p, d) in enumerate(zip((7, 5, 3), spec.sizes))])
         want = {r.qid: r["count"] for r in U.affected_band(at, spec).groupBy("qid").count().collect()}
         assert {r.qid: r.k for r in at.select("qid", U.touched_band(spec).alias("k")).collect()} == want
+
+
+def test_orderings_follow_the_lines(spark, fewer):
+    whole, part = ({r.height: r for r in entry.queries()["band_orderings"](spark, path).collect()} for path in (SF, fewer))
+    assert whole.keys() == part.keys() and all(whole[h].touched > part[h].touched > 0 for h in whole)
+    assert all(r.most <= r.w_update for r in whole.values())
+    spec = CubeSpec((128,) * 4, tuple(tuple(map(int, axis.split(",")))[1:] for axis in whole[2].design.split(" ")))
+    places = entry._more.line_places(spark, SF).selectExpr("monotonically_increasing_id() AS qid", "*").limit(20).localCheckpoint()
+    want = U.affected_band(places, spec).groupBy("qid").count().agg({"count": "max"}).first()[0]
+    assert places.agg({"qid": "max"}).first()[0] >= 0 and places.select(U.touched_band(spec).alias("k")).agg({"k": "max"}).first()[0] == want <= whole[2].most
