@@ -13,7 +13,7 @@ from rangecube.spec import CubeSpec
 from test_workloads import SF, ordered
 
 ORDERS = ["affected_prefix", "affected_rect", "affected_band", "affected_band_descent", "affected_blocked"]
-LINES = ["band_cube_fig5", "band_heights_n2_d16", "buffer_costs", "buffered_reads"]
+LINES = ["band_cube_fig5", "band_heights_n2_d16", "buffer_costs", "buffered_reads", "buffered_reads_blocked"]
 
 
 @pytest.fixture(scope="module")
