@@ -16,8 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ship
-from .encoding import forget
+from .common import ship, small_batches
+from .encoding import forget, released
 
 #: n-grams in a profile, and the labelled documents a language's profile is learned
 #: from: about so many, chosen by the hash of their ids.
@@ -76,13 +76,25 @@ class Profiles:
 
 
 def _count(batches):
+    """The n-grams of each language, counted once a batch; a few texts at a time, as a
+    letter has 24 bytes of n-grams."""
+    forget()
     for b in batches:
-        langs = b.column(0).to_pylist()
-        by: dict[str, list[np.ndarray]] = {}
-        for lang, text in zip(langs, b.column(1).to_pylist()):
-            by.setdefault(lang, []).append(grams(text))
-        for lang, lists in by.items():
-            kinds, n = np.unique(np.concatenate(lists), return_counts=True)
+        by: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+        for i in range(0, b.num_rows, 200):
+            part = b.slice(i, 200)
+            lists: dict[str, list[np.ndarray]] = {}
+            for lang, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
+                lists.setdefault(lang, []).append(grams(text))
+            for lang, more in lists.items():
+                kinds, n = np.unique(np.concatenate(more), return_counts=True)
+                if lang in by:
+                    kinds, at = np.unique(np.concatenate([by[lang][0], kinds]), return_inverse=True)
+                    total = np.zeros(len(kinds), np.int64)
+                    np.add.at(total, at, np.concatenate([by[lang][1], n]))
+                    n = total
+                by[lang] = kinds, n
+        for lang, (kinds, n) in by.items():
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(kinds), pa.string()), pa.array(kinds), pa.array(n.astype(np.int64))], ["lang", "gram", "n"])
 
 
@@ -101,9 +113,10 @@ def learn(docs: DataFrame, top: int = TOP, learn_docs: int = LEARN_DOCS) -> Prof
         .where(F.shiftrightunsigned(F.xxhash64("doc_id"), 1).cast("double") < F.col("keep") * float(2**63))
         .select("lang", "text")
     )
-    total = chosen.mapInArrow(_count, "lang string, gram bigint, n bigint").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    total = chosen.mapInArrow(released(_count), "lang string, gram bigint, n bigint").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))
-    best = total.withColumn("place", place).where(F.col("place") <= top).select("lang", "place", "gram").collect()
+    with small_batches(docs.sparkSession):
+        best = total.withColumn("place", place).where(F.col("place") <= top).select("lang", "place", "gram").collect()
     out: dict[str, list[int]] = {}
     for lang, _, gram in sorted(tuple(r) for r in best):
         out.setdefault(lang, []).append(gram)
@@ -153,7 +166,7 @@ def keep_identified(docs: DataFrame, profiles: Profiles | None = None) -> DataFr
                 cols = [pa.array(found, pa.string()) if k == at_lang else c for k, c in enumerate(part.columns)]
                 yield pa.RecordBatch.from_arrays(cols, names).filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema))
+    return docs.mapInArrow(released(run), ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema))
 
 
 def fold(doc_id: str = "doc_id"):

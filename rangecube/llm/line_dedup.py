@@ -23,8 +23,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, join_skewed, materialize, ship
-from .encoding import forget
+from .common import discard, join_skewed, materialize, ship, small_batches
+from .encoding import forget, released
 
 _SPLIT = re.compile(r"(?<=\n)|(?<=[.!?] )")
 _FACTOR = np.uint64(0x9E3779B97F4A7C15)
@@ -170,7 +170,7 @@ def repeated_places(docs: DataFrame) -> DataFrame:
     """
     ship(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("key"), F.col("text").cast("string").alias("text")).where("text is not null")
-    found = materialize(texts.mapInArrow(_heads, "doc_id bigint, key bigint, places array<int>, prints array<bigint>"), "chunk-heads")
+    found = materialize(texts.mapInArrow(released(_heads), "doc_id bigint, key bigint, places array<int>, prints array<bigint>"), "chunk-heads")
     heads = found.select("doc_id", "key", F.explode(F.arrays_zip("places", "prints")).alias("h")).select("doc_id", "key", F.col("h.places").alias("seq"), F.col("h.prints").alias("print"))
     total = found.agg(F.coalesce(F.sum(F.size("prints")), F.lit(0))).first()[0]
     twice = materialize(heads.groupBy("print").agg(F.count("*").alias("n")).where("n > 1"), "repeated-heads")
@@ -178,7 +178,7 @@ def repeated_places(docs: DataFrame) -> DataFrame:
     per_doc = materialize(suspects.groupBy("doc_id", "key").agg(F.collect_set("seq").alias("heads")), "suspect-documents")
     same_doc = (F.col("t.key") == F.col("p.key")) & F.col("t.doc_id").eqNullSafe(F.col("p.doc_id"))
     held = texts.alias("t").join(per_doc.hint("merge").alias("p"), same_doc).select("t.doc_id", "t.key", "t.text", "p.heads")
-    held = materialize(held.mapInArrow(_around, "doc_id bigint, key bigint, seq int, print binary, line string"), "compared-lines")
+    held = materialize(held.mapInArrow(released(_around), "doc_id bigint, key bigint, seq int, print binary, line string"), "compared-lines")
     # lines with one digest are compared byte for byte; copies meet in the map tasks first
     clash = held.where("line is not null").select("print", "line").distinct().groupBy("print").count().where("count > 1")
     if clash.limit(1).count():
@@ -207,9 +207,11 @@ def remove_repeated(docs: DataFrame, count: str = "chunks_removed") -> DataFrame
     ship(docs.sparkSession)
     docs = docs.drop(count)
     names = docs.columns
-    drop = repeated_places(docs).select(F.col("doc_id").alias("__id"), F.col("key").alias("__k"), F.col("seqs").alias("__drop"))
+    with small_batches(docs.sparkSession):
+        places = repeated_places(docs)
+    drop = places.select(F.col("doc_id").alias("__id"), F.col("key").alias("__k"), F.col("seqs").alias("__drop"))
     cond = (F.xxhash64("text") == F.col("__k")) & F.col("doc_id").cast("bigint").eqNullSafe(F.col("__id"))
     joined = docs.join(drop.hint("merge"), cond, "left").drop("__id", "__k")
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in joined.schema if f.name not in ("text", "__drop"))
-    out = joined.mapInArrow(_removed(joined.columns, count), f"{schema + ', ' if schema else ''}text string, `{count}` int")
+    out = joined.mapInArrow(released(_removed(joined.columns, count)), f"{schema + ', ' if schema else ''}text string, `{count}` int")
     return out.select(*names, count)

@@ -22,7 +22,7 @@ from rangecube import _tokenizer_assets
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import groups_for, materialize, ship, text_or_empty
+from .common import groups_for, materialize, ship, small_batches, text_or_empty
 from .encoding import forget, library_encoder
 
 PIECES = "doc_id bigint, piece int, start bigint, length bigint"
@@ -205,6 +205,7 @@ def pack_pieces(pieces: DataFrame, capacity: int = 4096, per_group: int = 16_384
 def pack_documents(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, capacity: int = 4096, whole_ids: bool = True) -> DataFrame:
     """Encode, cut and pack whole documents; the pieces are stored once before they
     are packed, so that a lost executor costs no second encoding."""
-    pieces = materialize(encode_pieces(docs, tokenizer, end_id, capacity, whole_ids), "pieces")
+    with small_batches(docs.sparkSession):
+        pieces = materialize(encode_pieces(docs, tokenizer, end_id, capacity, whole_ids), "pieces")
     # groups that carry ids are smaller, to bound what a task holds
     return pack_pieces(pieces, capacity, 4096 if whole_ids else 16_384)
