@@ -12,8 +12,10 @@ import contextlib
 import ctypes
 import functools
 import gc
+import itertools
 import os
 import re
+import struct
 from array import array
 
 import pyarrow as pa
@@ -34,21 +36,28 @@ class _Units(dict):
     """unit -> packed ids; `lead` is put before the unit when it is encoded. When
     `most` units are held they become the elder generation, from which units that
     return are taken over; what no longer returns goes with the next change. With
-    `strict`, a unit that is empty or ends in a blank raises BlankRun."""
+    `strict`, a unit that is empty or ends in a blank raises BlankRun. With `cut`, units
+    are cut around line ends, and only what stands between them is kept; `later` are the
+    units that follow a line end (default: these)."""
 
-    def __init__(self, encode, lead: str, most: int, strict: bool = False, longest: int = 80):
+    def __init__(self, encode, lead: str, most: int, strict: bool = False, longest: int = 80, cut: bool = False, later: _Units | None = None):
         self.encode, self.lead, self.most, self.longest, self.elder = encode, lead, most, longest, {}
-        self.strict = strict
+        self.strict, self.cut, self.later = strict, cut, later
 
     def __missing__(self, unit: str) -> bytes:
         packed = self.elder.get(unit)
         if packed is None:
-            if self.strict and unit[-1:] in BLANKS:
+            if is_word(unit):
+                packed = self.encode.word(unit, self.lead)
+            elif self.strict and unit[-1:] in BLANKS:
                 raise BlankRun
-            stem = unit.rstrip(MARKS)
-            if len(stem) != len(unit) and len(stem) <= self.longest and is_word(stem):
+            elif self.cut and "\n" in unit and (lines := single_lines(unit)):
+                later = self if self.later is None else self.later
+                return self.encode("\n").join([self[lines[0]], *map(later.__getitem__, lines[1:])])  # seldom returns as a whole
+            elif is_word(stem := unit.rstrip(MARKS)) and len(stem) <= self.longest:
                 known = self.get(stem)
-                packed = (self[stem] if known is None else known) + self.encode(unit[len(stem) :])
+                marks = unit[len(stem) :]
+                packed = (self[stem] if known is None else known) + (self.encode.marks.get(marks) or self.encode(marks))
                 if known is None:  # a word seen once: what follows it needn't be kept
                     return packed
             else:
@@ -67,13 +76,23 @@ def is_word(s: str) -> bool:
     return s.isalpha() and (s.isascii() or max(s) <= "\xff")
 
 
+def single_lines(unit: str) -> list[str]:
+    """The lines of a unit, if every line end in it stands between two other characters
+    than blanks: then it is a match of its own, so that lines are encoded apart."""
+    lines = unit.split("\n")
+    for before, after in itertools.pairwise(lines):
+        if before[-1:] in BLANKS or after[:1] in BLANKS:  # an empty line too
+            return []
+    return lines
+
+
 class UnitEncoder:
     """encode(text) -> packed ids. blanks_vanish: the pattern drops white space, so
     any blank ends a unit; otherwise runs of blanks are kept in one unit."""
 
     def __init__(self, encode, blanks_vanish: bool, cached_units: int = 600_000):
-        self.after_blank = _Units(encode, " ", cached_units, strict=not blanks_vanish)
-        self.plain = _Units(encode, "", cached_units // 8)
+        self.plain = _Units(encode, "", cached_units // 8, cut=not blanks_vanish)
+        self.after_blank = _Units(encode, " ", cached_units, strict=not blanks_vanish, cut=not blanks_vanish, later=self.plain)
         self.whole, self.strict = encode, not blanks_vanish
 
     def encode(self, text: str) -> bytes:
@@ -100,6 +119,10 @@ def pack(ids) -> bytes:
     return array("I", ids).tobytes()
 
 
+#: The same for so many ids, which is quicker for few of them.
+PACKS = [struct.Struct(f"={n}I").pack for n in range(16)]
+
+
 def byte_letters() -> list[str]:
     """The printable letter by which byte-level vocabularies write each byte."""
     plain = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
@@ -124,13 +147,17 @@ class _Library:
         self.blank = "" if blanks_vanish else letters[0x20]
         self.marks: dict[str, bytes] = {}
 
+    def word(self, word: str, lead: str = "") -> bytes:
+        piece = word.lower() if self.lower else word
+        if not word.isascii():
+            piece = piece.translate(self.as_letters)
+        ids = [x.id for x in self.model.tokenize(self.blank + piece if lead else piece)]
+        return PACKS[len(ids)](*ids) if len(ids) < len(PACKS) else pack(ids)
+
     def __call__(self, unit: str) -> bytes:
         word = unit[1:] if unit[:1] == " " else unit
         if is_word(word):
-            piece = word.lower() if self.lower else word
-            if not word.isascii():
-                piece = piece.translate(self.as_letters)
-            return pack([x.id for x in self.model.tokenize(piece if word is unit else self.blank + piece)])
+            return self.word(word, unit[:-len(word)])
         packed = self.marks.get(unit)
         if packed is None:
             packed = pack(self.whole.encode(unit, add_special_tokens=False).ids)

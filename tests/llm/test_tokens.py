@@ -9,7 +9,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
-from rangecube.llm.encoding import library_encoder
+from rangecube.llm.encoding import UnitEncoder, _Library, library_encoder
 from rangecube.llm.packing import best_fit, empty_bins, pack_documents
 from rangecube.llm.prefix_bpe import EditableText, PieceState, codec, encode_and_decode
 from rangecube.llm.token_store import find_documents, read_tokens, round_trip, write_tokens
@@ -36,6 +36,29 @@ def test_units_encode_as_whole_texts(name, vanish, text):
     assert list(array("I", library_encoder(P.path(name), vanish).encode(text))) == library(name)(text)
 
 
+def test_lines_are_encoded_apart():
+    """Words on both sides of a line end are known words, not one new unit each time."""
+    path = P.path("byte_bpe_50k.json")
+    enc, calls = UnitEncoder(_Library(path, False), False), []
+    whole = enc.whole.whole
+
+    class Counting:
+        def encode(self, text, **options):
+            calls.append(text)
+            return whole.encode(text, **options)
+
+    enc.whole.whole = Counting()
+    words = ["The", "été", "Of", "den", "ñandú", "Retiti", "onst", "Ña"]
+    pairs = [f"{a}.\n{b}," for a in words for b in words]
+    texts = [f"{' '.join(pairs)} end", "\n".join(pairs), "x.\n".join(pairs) + "\n"]
+    odd = ["a\n\nb c\n\n\nd", "a \nb", "a\n b\n", "\nx\ny", "l'\n's don\n't", "a\t\nb c\n\td", "q\n" * 9000 + "q", " \n", "3\n4 %\n%"]
+    for text in texts[:2]:
+        assert list(array("I", enc.encode(text))) == library("byte_bpe_50k.json")(text)
+    assert len(calls) <= 4, calls  # the marks and the line end, however many pairs there are
+    for text in [texts[2], *odd, *(f"x {t} y" for t in odd)]:
+        assert list(array("I", enc.encode(text))) == library("byte_bpe_50k.json")(text)
+
+
 def test_token_files(spark, docs, tmp_path):
     got = sorted(((r.doc_id if r.doc_id is not None else -1), r.n_tokens, r.ids_crc32, r.start) for r in round_trip(docs, str(tmp_path / "t")).collect())
     encode, at, want = library("byte_bpe_50k.json"), 0, []
